@@ -6,8 +6,11 @@ table in the folder the cluster names in ``spark.checkpoint.dir``.
 
 from __future__ import annotations
 
+import io
 import tempfile
 import uuid
+import zipfile
+from pathlib import Path
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -17,6 +20,26 @@ from pyspark.sql import functions as F
 ID_BUCKET = 512
 
 
+def ship(spark: SparkSession) -> None:
+    """Send this package to the Python workers, once per session.
+
+    Needed where the package isn't installed on the executors; Spark's own file
+    server carries the archive.
+    """
+    sc = spark.sparkContext
+    if getattr(sc, "_spangraph_shipped", False):
+        return
+    top = Path(__file__).resolve().parents[1]
+    data = io.BytesIO()
+    with zipfile.ZipFile(data, "w") as archive:
+        for file in sorted(top.rglob("*.py")):
+            archive.write(file, str(file.relative_to(top.parent)))
+    path = Path(tempfile.mkdtemp(prefix="spangraph-")) / "spangraph_package.zip"
+    path.write_bytes(data.getvalue())
+    sc.addPyFile(str(path))
+    sc._spangraph_shipped = True
+
+
 def shared_dir(spark: SparkSession) -> str:
     """The folder all executors share, as the session names it.
 

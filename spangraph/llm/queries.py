@@ -10,7 +10,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from spangraph.llm import document_fingerprints, simhash_near_dedup
+from spangraph.llm import best_fit_packing, document_fingerprints, simhash_near_dedup, token_files
 
 Query = Callable[[SparkSession, str], DataFrame]
 
@@ -19,16 +19,33 @@ def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def vocabulary(name: str) -> str:
+    """Place of a public tokenizer's file; the files stay where they are installed."""
+    from spangraph import _tokenizer_assets
+
+    return str(_tokenizer_assets.path(name))
+
+
+def op3_token_ids(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return token_files.read(token_files.write(_table(spark, sf_dir, "documents"), vocabulary("byte_bpe_50k.json"), end_id=0))
+
+
 def op6_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash_near_dedup.near_duplicates(_table(spark, sf_dir, "documents"))
 
 
+def op9_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return best_fit_packing.packed(_table(spark, sf_dir, "documents"), vocabulary("word_bpe_49k.json"), end_id=1, size=4096)
+
+
 def op10_document_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
     return document_fingerprints.edited_fingerprints(_table(spark, sf_dir, "documents"))
 
 
 QUERIES: dict[str, Query] = {
+    "op3_token_ids": op3_token_ids,
     "op6_simhash_near_dedup": op6_simhash_near_dedup,
+    "op9_best_fit_packing": op9_best_fit_packing,
     "op10_document_fingerprints": op10_document_fingerprints,
 }
 

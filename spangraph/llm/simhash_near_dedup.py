@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from spangraph.llm.common import settle, whole_text
+from spangraph.llm.common import settle, ship, whole_text
 from spangraph.llm.components import components
 from spangraph.llm.document_fingerprints import as_hex, block_keys, vote
 
@@ -155,6 +155,7 @@ def fingerprint_links(fingerprints: DataFrame, radius: int = RADIUS, shard_size:
     Within a shard only links that join two of its classes are returned, a
     spanning forest, so a large group of copies gives as many links as members.
     """
+    ship(fingerprints.sparkSession)
     prints = settle(fingerprints.select("fingerprint").where("fingerprint is not null").distinct(), "prints")
     keyed = prints.select("fingerprint", F.explode(block_keys("fingerprint", radius)).alias("k")).select("fingerprint", "k.table", "k.block")
     sizes = keyed.groupBy("table", "block").agg(F.count("*").alias("n")).where("n > 1")
