@@ -10,7 +10,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from spangraph.llm import best_fit_packing, document_fingerprints, simhash_near_dedup, token_files
+from spangraph.llm import best_fit_packing, document_fingerprints, line_dedup, simhash_near_dedup, token_files
 
 Query = Callable[[SparkSession, str], DataFrame]
 
@@ -26,6 +26,11 @@ def vocabulary(name: str) -> str:
     return str(_tokenizer_assets.path(name))
 
 
+def op1_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    done = line_dedup.dedup_lines(_table(spark, sf_dir, "documents"))
+    return done.select("doc_id", "n_lines", "n_removed", "text")
+
+
 def op3_token_ids(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_files.read(token_files.write(_table(spark, sf_dir, "documents"), vocabulary("byte_bpe_50k.json"), end_id=0))
 
@@ -43,6 +48,7 @@ def op10_document_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Query] = {
+    "op1_line_dedup": op1_line_dedup,
     "op3_token_ids": op3_token_ids,
     "op6_simhash_near_dedup": op6_simhash_near_dedup,
     "op9_best_fit_packing": op9_best_fit_packing,
