@@ -10,7 +10,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from spangraph.llm import best_fit_packing, document_fingerprints, line_dedup, simhash_near_dedup, token_files
+from spangraph.llm import best_fit_packing, document_fingerprints, embedding_near_dedup, line_dedup, simhash_near_dedup, token_files
 
 Query = Callable[[SparkSession, str], DataFrame]
 
@@ -35,6 +35,10 @@ def op3_token_ids(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_files.read(token_files.write(_table(spark, sf_dir, "documents"), vocabulary("byte_bpe_50k.json"), end_id=0))
 
 
+def op4_embedding_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return embedding_near_dedup.near_duplicates(_table(spark, sf_dir, "embeddings"))
+
+
 def op6_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash_near_dedup.near_duplicates(_table(spark, sf_dir, "documents"))
 
@@ -50,9 +54,26 @@ def op10_document_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES: dict[str, Query] = {
     "op1_line_dedup": op1_line_dedup,
     "op3_token_ids": op3_token_ids,
+    "op4_embedding_near_dedup": op4_embedding_near_dedup,
     "op6_simhash_near_dedup": op6_simhash_near_dedup,
     "op9_best_fit_packing": op9_best_fit_packing,
     "op10_document_fingerprints": op10_document_fingerprints,
 }
 
-ORACLES: dict[str, str] = {}
+OP4_SQL = """
+WITH RECURSIVE v AS (SELECT vec_id, label, embedding::DOUBLE[] AS e FROM embeddings),
+links AS (
+  SELECT a.vec_id AS a, b.vec_id AS b
+  FROM v a JOIN v b ON a.label = b.label AND a.vec_id <> b.vec_id
+  WHERE list_cosine_similarity(a.e, b.e) >= 0.93),
+reach(a, b) AS (
+  SELECT vec_id, vec_id FROM v
+  UNION
+  SELECT reach.a, links.b FROM reach JOIN links ON reach.b = links.a),
+roots AS (SELECT a, min(b) AS root FROM reach GROUP BY a),
+counts AS (SELECT a, count(*) AS n FROM links GROUP BY a)
+SELECT vec_id, coalesce(n, 0)::BIGINT AS n_links, root AS component_id, vec_id = root AS kept
+FROM v JOIN roots ON vec_id = roots.a LEFT JOIN counts ON vec_id = counts.a
+"""
+
+ORACLES: dict[str, str] = {"op4_embedding_near_dedup": OP4_SQL}
