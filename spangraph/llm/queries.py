@@ -10,7 +10,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from spangraph.llm import best_fit_packing, document_fingerprints, embedding_near_dedup, line_dedup, simhash_near_dedup, token_files
+from spangraph.llm import best_fit_packing, document_fingerprints, embedding_near_dedup, line_dedup, simhash_near_dedup, token_files, warc
 
 Query = Callable[[SparkSession, str], DataFrame]
 
@@ -43,6 +43,10 @@ def op6_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash_near_dedup.near_duplicates(_table(spark, sf_dir, "documents"))
 
 
+def op7_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return warc.round_trip(_table(spark, sf_dir, "pages"))
+
+
 def op9_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return best_fit_packing.packed(_table(spark, sf_dir, "documents"), vocabulary("word_bpe_49k.json"), end_id=1, size=4096)
 
@@ -56,6 +60,7 @@ QUERIES: dict[str, Query] = {
     "op3_token_ids": op3_token_ids,
     "op4_embedding_near_dedup": op4_embedding_near_dedup,
     "op6_simhash_near_dedup": op6_simhash_near_dedup,
+    "op7_warc": op7_warc,
     "op9_best_fit_packing": op9_best_fit_packing,
     "op10_document_fingerprints": op10_document_fingerprints,
 }
@@ -76,4 +81,14 @@ SELECT vec_id, coalesce(n, 0)::BIGINT AS n_links, root AS component_id, vec_id =
 FROM v JOIN roots ON vec_id = roots.a LEFT JOIN counts ON vec_id = counts.a
 """
 
-ORACLES: dict[str, str] = {"op4_embedding_near_dedup": OP4_SQL}
+OP7_SQL = """
+WITH p AS (SELECT page_id, encode(coalesce(html, '')) AS b FROM pages),
+d AS (SELECT page_id, octet_length(b)::BIGINT AS payload_bytes, sha1(b) AS payload_digest FROM p),
+m AS (SELECT *, max(page_id) OVER (PARTITION BY payload_digest, payload_bytes) AS last FROM d)
+SELECT page_id, payload_bytes, payload_digest,
+       CASE WHEN payload_bytes >= 1000 AND page_id < last THEN 'revisit' ELSE 'response' END AS record_type,
+       CASE WHEN payload_bytes >= 1000 AND page_id < last THEN last END AS refers_to
+FROM m
+"""
+
+ORACLES: dict[str, str] = {"op4_embedding_near_dedup": OP4_SQL, "op7_warc": OP7_SQL}
