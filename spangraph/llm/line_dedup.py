@@ -1,14 +1,14 @@
 """Line deduplication by an exact set-similarity join.
 
-A line is the set of its lower-cased words. A line goes if an earlier one (by
-document id, then line number), kept or not, has Jaccard similarity of at least
-``THRESHOLD``; of two equal sets the later goes. Lines of fewer than
-``MIN_WORDS`` distinct words are left alone.
+A line is the set of its words (ASCII letters lower-cased, divided by ASCII
+white space). A line goes if an earlier one (by document id, then line number),
+kept or not, has Jaccard similarity of at least ``THRESHOLD``; of two equal sets
+the later goes. Lines of fewer than ``MIN_WORDS`` distinct words are left alone.
 
 Words are ordered by rarity, then by hash. A set meets another above the
 threshold only if their rarest words (the prefix) share one; at the first word
 they share, what is left behind it must still reach the overlap wanted (position
-and length filters), and sixteen counts of words by hash must not already differ
+and length filters), and two small sketches of the sets must not already differ
 too much. What passes is verified on the whole sets.
 
 Rarity is the corpus frequency of the word's hash bucket: ``RARITY_BUCKETS``
@@ -18,12 +18,14 @@ keeps the prefixes rare.
 No list of all pairs is made. A line needs one match to go, so at first each
 takes at most ``NEAREST`` candidates per word; only lines that found no match
 among them and had more go through all the rest.
+
+Texts are taken apart by numpy over their bytes, a few megabytes at a time.
 """
 
 from __future__ import annotations
 
-from collections import Counter
 from collections.abc import Iterator
+from typing import NamedTuple
 
 import numpy as np
 import pyarrow as pa
@@ -36,159 +38,222 @@ from spangraph.llm.common import settle, ship
 THRESHOLD = (4, 5)
 #: Fewest distinct words of a line that is compared.
 MIN_WORDS = 5
-RARITY_BUCKETS = 1 << 18
-#: Candidates of a line and word in the first round.
-NEAREST = 4
+RARITY_BUCKETS = 1 << 21
+#: Candidates of a line and word in the first round: the most alike by sketch of so many.
+NEAREST, LOOK = 2, 32
 #: Rows that may be broadcast; beyond, the join is shuffled.
 BROADCAST_ROWS = 2_000_000
-
-_HASH_BITS = 40
-_COUNT_TOP = (1 << 22) - 1
-
-
-def _hashes(words: list[str]) -> np.ndarray:
-    import xxhash
-
-    h = xxhash.xxh3_64_intdigest
-    return np.array([h(w) for w in words], np.uint64)
+#: Bytes of text that are taken apart at once.
+CHUNK = 1 << 21
+
+#: A word's key: frequency class, then hash. Beside it stands the line in a chunk.
+_HASH_BITS, _CLASS_BITS = 38, 8
+_KEY_BITS = _HASH_BITS + _CLASS_BITS
+_LINES = 1 << (64 - _KEY_BITS)
+_SPACE = np.zeros(256, bool)
+_SPACE[[9, 10, 11, 12, 13, 32]] = True
+_LOWER = np.arange(256, dtype=np.uint8)
+_LOWER[65:91] += 32
+_RANDOM = np.random.default_rng(7).integers(1, 1 << 63, 256, dtype=np.uint64)
+_BASE = 0x9E3779B97F4A7C15 | 1
+_powers = np.ones(1, np.uint64), np.ones(1, np.uint64)
+
+
+def _powers_to(n: int) -> tuple[np.ndarray, np.ndarray]:
+    """Powers of the base and of its inverse modulo 2**64, at least n."""
+    global _powers
+    if len(_powers[0]) < n:
+        size = 1 << (n - 1).bit_length()
+        made = []
+        for base in (_BASE, pow(_BASE, -1, 1 << 64)):
+            steps = np.full(size, base, np.uint64)
+            steps[0] = 1
+            made.append(np.cumprod(steps))
+        _powers = made[0], made[1]
+    return _powers
+
+
+def _mix(x: np.ndarray) -> np.ndarray:
+    """Spreads 64-bit values; one to one."""
+    x = (x ^ (x >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
+    x = (x ^ (x >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
+    return x ^ (x >> np.uint64(31))
+
+
+class Taken(NamedTuple):
+    """The words of some texts: hash and line of each, and document and number of each line."""
+
+    hashes: np.ndarray
+    lines: np.ndarray
+    line_doc: np.ndarray
+    line_number: np.ndarray
+
+
+def _take_apart(data: np.ndarray, starts: np.ndarray) -> Taken:
+    """Words of texts that stand one after another, each of a byte at least."""
+    data = _LOWER[data]
+    space = _SPACE[data]
+    word = ~space
+    first, last = word.copy(), word.copy()
+    first[1:] &= space[:-1]
+    first[starts] = word[starts]
+    last[:-1] &= space[1:]
+    ends = np.append(starts[1:], len(data)) - 1
+    last[ends] = word[ends]
+    at, to = np.flatnonzero(first), np.flatnonzero(last)
+    up, down = _powers_to(len(data))
+    sums = np.cumsum(_RANDOM[data] * up[: len(data)])
+    hashes = _mix((sums[to] - sums[at] + _RANDOM[data[at]] * up[at]) * down[at])
+    breaks = np.flatnonzero(data == 10) + 1
+    begin = np.concatenate([breaks, starts])
+    order = np.argsort(begin, kind="stable")
+    begin, is_doc = begin[order], order >= len(breaks)
+    doc = np.cumsum(is_doc) - 1
+    number = np.arange(len(begin)) - np.flatnonzero(is_doc)[doc]
+    return Taken(hashes, np.searchsorted(begin, at, side="right") - 1, doc, number)
+
+
+def _chunks(texts: pa.Array) -> Iterator[tuple[np.ndarray, Taken]]:
+    """(row of each document, its words), over the rows that have text."""
+    if isinstance(texts, pa.ChunkedArray):
+        texts = texts.combine_chunks()
+    wide = pa.types.is_large_string(texts.type)
+    _, offsets, values = texts.buffers()
+    n = len(texts)
+    if not n or values is None:
+        return
+    offsets = np.frombuffer(offsets, np.int64 if wide else np.int32)[texts.offset : texts.offset + n + 1].astype(np.int64)
+    data = np.frombuffer(values, np.uint8)
+    sizes = np.diff(offsets)
+    rows = np.flatnonzero((sizes > 0) & texts.is_valid().to_numpy(zero_copy_only=False))
+    at = 0
+    while at < len(rows):
+        end = at + max(1, int(np.searchsorted(np.cumsum(sizes[rows[at:]]), CHUNK, side="right")))
+        part = rows[at:end]
+        starts = np.concatenate([[0], np.cumsum(sizes[part])[:-1]])
+        joined = np.concatenate([data[offsets[r] : offsets[r + 1]] for r in part])
+        yield part, _take_apart(joined, starts)
+        at = end
 
 
 def _word_counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    total = np.zeros(RARITY_BUCKETS, np.int64)
+    total = np.zeros(RARITY_BUCKETS, np.int32)
     for batch in batches:
-        said: Counter[str] = Counter()
-        for text in batch.column(0):
-            said.update((text.as_py() or "").lower().split())
-        if said:
-            np.add.at(total, (_hashes(list(said)) % RARITY_BUCKETS).astype(np.int64), np.fromiter(said.values(), np.int64, len(said)))
+        for _, took in _chunks(batch.column(0)):
+            bucket, n = np.unique((took.hashes % np.uint64(RARITY_BUCKETS)).astype(np.int32), return_counts=True)
+            total[bucket] += n.astype(np.int32)
     at = np.flatnonzero(total)
-    yield pa.RecordBatch.from_pydict({"bucket": pa.array(at, pa.int32()), "n": pa.array(total[at], pa.int64())})
+    for k in range(0, len(at), 100_000):
+        yield pa.RecordBatch.from_pydict({"bucket": pa.array(at[k : k + 100_000], pa.int32()), "n": pa.array(total[at[k : k + 100_000]], pa.int32())})
 
 
 def rarity(docs: DataFrame, text_col: str) -> np.ndarray:
-    """Corpus frequency by hash bucket: an array of ``RARITY_BUCKETS`` numbers."""
-    rows = docs.select(F.col(text_col).cast("string").alias("t")).mapInArrow(_word_counts, "bucket int, n long").groupBy("bucket").agg(F.sum("n").alias("n"))
-    out = np.zeros(RARITY_BUCKETS, np.int64)
-    got = rows.toArrow()
-    out[got.column("bucket").to_numpy()] = got.column("n").to_numpy()
-    return np.minimum(out, _COUNT_TOP)
-
+    """Frequency class (eighths of a binary logarithm) by hash bucket, a byte each."""
+    rows = docs.select(F.col(text_col).cast("string").alias("t")).mapInArrow(_word_counts, "bucket int, n int").groupBy("bucket").agg(F.sum("n").alias("n"))
+    classes = rows.select("bucket", F.least(F.lit(255), F.floor(8 * F.log2(F.col("n") + 1))).cast("short").alias("c")).toArrow()
+    out = np.zeros(RARITY_BUCKETS, np.uint8)
+    out[classes.column("bucket").to_numpy()] = classes.column("c").to_numpy()
+    return out
 
-class _Words(dict):
-    """Word -> (frequency of its bucket, hash) in one integer, worked out once."""
 
-    def __init__(self, counts: np.ndarray) -> None:
-        import xxhash
-
-        self.counts, self.h = counts, xxhash.xxh3_64_intdigest
-
-    def __missing__(self, word: str) -> int:
-        if len(self) > 600_000:
-            self.clear()
-        h = self.h(word)
-        key = self[word] = int(self.counts[h % RARITY_BUCKETS]) << _HASH_BITS | h >> (64 - _HASH_BITS)
-        return key
-
-
-def prefix_length(size: int, threshold: tuple[int, int]) -> int:
+def prefix_length(size, threshold: tuple[int, int]):
     """Words of a set of which any similar set must share one."""
     p, q = threshold
     return size - -(-p * size // q) + 1
 
 
-def _lines(counts, threshold: tuple[int, int], min_words: int):
-    """(doc, text) -> compared lines, with set hash, size, counts and rarest words.
+def _lines(classes, threshold: tuple[int, int], min_words: int):
+    """(doc, text) -> compared lines, with set hash, size, sketches and rarest words.
 
     A set that this task has met already comes without words: its first line
     stands for it.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        import xxhash
-
-        words, met = _Words(counts.value), set()
-        key = words.__getitem__
-        digest = xxhash.xxh3_64_intdigest
+        kinds, met = classes.value, np.zeros(0, np.uint64)
+        hash_mask, key_mask = np.uint64((1 << _HASH_BITS) - 1), np.uint64((1 << _KEY_BITS) - 1)
         for batch in batches:
-            doc, line, sets, firsts, prefixes, ends = [], [], [], [], [], [0]
-            flat: list[np.ndarray] = []
-            hashes: list[int] = []
-            for doc_id, text in zip(batch.column(0).to_pylist(), batch.column(1)):
-                for k, said in enumerate((text.as_py() or "").lower().split("\n")):
-                    said = said.split()
-                    if len(said) < min_words:
+            doc_ids = batch.column(0).to_numpy(zero_copy_only=False)
+            for rows, took in _chunks(batch.column(1)):
+                enough = np.bincount(took.lines, minlength=len(took.line_doc)) >= min_words
+                every = np.flatnonzero(enough)
+                for part in np.array_split(every, -(-len(every) // (_LINES - 1)) or 1):
+                    if not len(part):
                         continue
-                    own = set(map(key, said))
-                    if len(own) < min_words:
+                    place = np.full(len(enough), -1, np.int64)
+                    place[part] = np.arange(len(part))
+                    of = place[took.lines]
+                    h, of = took.hashes[of >= 0], of[of >= 0].astype(np.uint64)
+                    kind = kinds[(h % np.uint64(RARITY_BUCKETS)).astype(np.int64)].astype(np.uint64)
+                    both = np.sort(of << np.uint64(_KEY_BITS) | kind << np.uint64(_HASH_BITS) | (h >> np.uint64(64 - _HASH_BITS)) & hash_mask)
+                    both = both[np.append(True, both[1:] != both[:-1])]
+                    own, key = (both >> np.uint64(_KEY_BITS)).astype(np.int64), both & key_mask
+                    size = np.bincount(own, minlength=len(part))
+                    keep = size >= min_words
+                    if not keep.any():
                         continue
-                    own = np.fromiter(own, np.int64, len(own))
-                    own.sort()
-                    h = digest(own.tobytes())
-                    doc.append(doc_id)
-                    line.append(k)
-                    sets.append(len(own))
-                    hashes.append(h)
-                    flat.append(own)
-                    if h in met:
-                        firsts.append(False)
-                    else:
-                        if len(met) < 2_000_000:
-                            met.add(h)
-                        firsts.append(True)
-                        prefixes.append(own[: prefix_length(len(own), threshold)])
-                    ends.append(ends[-1] + (len(prefixes[-1]) if firsts[-1] else 0))
-            if not doc:
-                continue
-            size = np.array(sets)
-            every = np.concatenate(flat)
-            group = np.repeat(np.arange(len(size)), size) * 16 + (every & 15)
-            spread = np.minimum(np.bincount(group, minlength=16 * len(size)).reshape(-1, 16), 15).astype(np.uint64)
-            counted = (spread << (np.arange(16, dtype=np.uint64) * np.uint64(4))).sum(axis=1, dtype=np.uint64).view(np.int64)
-            lists = pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(np.concatenate(prefixes) if prefixes else np.zeros(0, np.int64), pa.int64()))
-            yield pa.RecordBatch.from_pydict({
-                "doc": pa.array(doc, pa.int64()), "line": pa.array(line, pa.int32()), "same": pa.array(np.array(hashes, np.uint64).view(np.int64)),
-                "size": pa.array(size, pa.int32()), "counted": pa.array(counted), "first": pa.array(firsts), "prefix": lists,
-            })
+                    mask = keep[own]
+                    own, key, size = (np.cumsum(keep) - 1)[own[mask]], key[mask], size[keep]
+                    part = part[keep]
+                    begin = np.concatenate([[0], np.cumsum(size)[:-1]])
+                    same = np.add.reduceat(_mix(key), begin)
+                    spread = np.minimum(np.bincount(own * 16 + (key & np.uint64(15)).astype(np.int64), minlength=16 * len(size)).reshape(-1, 16), 15).astype(np.uint64)
+                    counted = (spread << (np.arange(16, dtype=np.uint64) * np.uint64(4))).sum(axis=1, dtype=np.uint64)
+                    odd = np.bitwise_xor.reduceat(np.uint64(1) << ((key >> np.uint64(4)) & np.uint64(63)), begin)
+                    _, index = np.unique(same, return_index=True)
+                    fresh = np.zeros(len(size), bool)
+                    fresh[index] = True
+                    fresh &= ~np.isin(same, met)
+                    if len(met) < 1_000_000:
+                        met = np.concatenate([met, same[fresh]])
+                    length = np.where(fresh, prefix_length(size, threshold), 0)
+                    within = np.arange(len(own)) - begin[own] < length[own]
+                    lists = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(length)]), pa.int32()), pa.array(key[within].view(np.int64)))
+                    yield pa.RecordBatch.from_pydict({
+                        "doc": pa.array(doc_ids[rows[took.line_doc[part]]], pa.int64()), "line": pa.array(took.line_number[part], pa.int32()), "same": pa.array(same.view(np.int64)),
+                        "size": pa.array(size, pa.int32()), "counted": pa.array(counted.view(np.int64)), "odd": pa.array(odd.view(np.int64)), "first": pa.array(fresh), "prefix": lists,
+                    })
 
     return run
 
 
-def _sets(counts):
+def _sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """(doc, text, wanted lines) -> the whole word sets of those lines."""
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        import xxhash
-
-        h = xxhash.xxh3_64_intdigest
-        for batch in batches:
-            doc, line, sets = [], [], []
-            for doc_id, text, wanted in zip(batch.column(0).to_pylist(), batch.column(1), batch.column(2).to_pylist()):
-                lines = (text.as_py() or "").lower().split("\n")
-                for k in set(wanted):
-                    if k < len(lines):
-                        doc.append(doc_id)
-                        line.append(k)
-                        sets.append(np.array([h(w) for w in set(lines[k].split())], np.uint64).view(np.int64))
-            yield pa.RecordBatch.from_pydict({"doc": pa.array(doc, pa.int64()), "line": pa.array(line, pa.int32()), "words": pa.array(sets, pa.list_(pa.int64()))})
-
-    return run
+    for batch in batches:
+        doc_ids, wanted = batch.column(0).to_numpy(zero_copy_only=False), batch.column(2).to_pylist()
+        for rows, took in _chunks(batch.column(1)):
+            start = np.flatnonzero(took.line_number == 0)
+            last = np.append(start[1:], len(took.line_doc))
+            asked = np.zeros(len(took.line_doc), bool)
+            for k, row in enumerate(rows.tolist()):
+                asked[[start[k] + x for x in set(wanted[row]) if x < last[k] - start[k]]] = True
+            mask = asked[took.lines]
+            h, of = took.hashes[mask], took.lines[mask]
+            order = np.lexsort((h, of))
+            h, of = h[order], of[order]
+            new = np.append(True, (h[1:] != h[:-1]) | (of[1:] != of[:-1])) if len(h) else np.zeros(0, bool)
+            h, of = h[new], of[new]
+            part, begin = np.unique(of, return_index=True)
+            lists = pa.ListArray.from_arrays(pa.array(np.append(begin, len(h)), pa.int32()), pa.array(h.view(np.int64)))
+            yield pa.RecordBatch.from_pydict({"doc": pa.array(doc_ids[rows[took.line_doc[part]]], pa.int64()), "line": pa.array(took.line_number[part], pa.int32()), "words": lists})
 
 
 def _candidates(threshold: tuple[int, int], nearest: int | None):
-    """Sorted postings (word, doc, line, size, place, counted, probe) -> candidate pairs.
+    """Sorted postings (word, doc, line, size, place, counted, odd, probe) -> candidate pairs.
 
-    Each later line takes its nearest earlier ones of the same word, up to
-    ``nearest``; if there may be more, a row without partner says so.
+    With ``nearest``, each later line looks at its nearest earlier ones of the
+    same word, up to ``LOOK``, and takes the ``nearest`` that are most alike by
+    sketch; if there may be more, a row without partner says so.
     """
     p, q = threshold
 
-    def pairs(word, doc, line, size, place, counted, probe):
+    def pairs(word, doc, line, size, place, counted, odd, probe):
         n = len(word)
         spread = (counted.view(np.uint64)[:, None] >> (np.arange(16, dtype=np.uint64) * np.uint64(4)) & np.uint64(15)).astype(np.int8)
         found = np.zeros(n, np.int32)
-        behind = size - place - 1
+        behind, odd = size - place - 1, odd.view(np.uint64)
         i, d = np.arange(n), 0
-        later, earlier, over = [], [], []
+        later, earlier, far = [], [], []
         while True:
             d += 1
             i = i[i + d < n]
@@ -199,24 +264,31 @@ def _candidates(threshold: tuple[int, int], nearest: int | None):
             want = p * (size[i].astype(np.int64) + size[j])  # overlap * (p + q) must reach it
             ok = probe[j] & ((p + q) * (1 + np.minimum(behind[i], behind[j]).astype(np.int64)) >= want)
             if nearest is not None:
-                ok &= found[j] <= nearest
+                ok &= found[j] <= LOOK
             a, b, want = i[ok], j[ok], want[ok]
             if len(a):
-                apart = np.abs(spread[a] - spread[b]).sum(axis=1, dtype=np.int64)
                 total = size[a].astype(np.int64) + size[b]
+                near = (total - np.bitwise_count(odd[a] ^ odd[b])) * (p + q) >= 2 * want
+                odds = np.bitwise_count(odd[a] ^ odd[b])[near].astype(np.int64)
+                a, b, want, total = a[near], b[near], want[near], total[near]
+            if len(a):
+                apart = np.abs(spread[a] - spread[b]).sum(axis=1, dtype=np.int64)
                 good = (total - apart) * (p + q) >= 2 * want
                 good &= (doc[a] != doc[b]) | (line[a] != line[b])
                 a, b = a[good], b[good]
                 found[b] += 1
-                if nearest is not None:
-                    full = found[b] > nearest
-                    over.append(b[full])
-                    a, b = a[~full], b[~full]
                 earlier.append(a)
                 later.append(b)
+                far.append((np.maximum(apart, odds)[good] << 20) // total[good])
         b = np.concatenate(later) if later else np.zeros(0, int)
         a = np.concatenate(earlier) if earlier else np.zeros(0, int)
-        o = np.concatenate(over) if over else np.zeros(0, int)
+        o = np.zeros(0, int)
+        if nearest is not None and len(b):
+            order = np.lexsort((np.concatenate(far), b))
+            b, a = b[order], a[order]
+            rank = np.arange(len(b)) - np.searchsorted(b, b)
+            o = np.flatnonzero(found > nearest)
+            a, b = a[rank < nearest], b[rank < nearest]
         none = np.zeros(len(o), bool)
         return pa.RecordBatch.from_pydict({
             "doc": pa.array(np.concatenate([doc[b], doc[o]])), "line": pa.array(np.concatenate([line[b], line[o]]), pa.int32()),
@@ -226,7 +298,7 @@ def _candidates(threshold: tuple[int, int], nearest: int | None):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[np.ndarray] | None = None
         for batch in batches:
-            now = [batch.column(k).to_numpy(zero_copy_only=False) for k in range(7)]
+            now = [batch.column(k).to_numpy(zero_copy_only=False) for k in range(8)]
             if held is not None:
                 now = [np.concatenate(x) for x in zip(held, now)]
             word = now[0]
@@ -255,23 +327,23 @@ def repeated_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     spark = docs.sparkSession
     ship(spark)
     texts = docs.select(F.col(id_col).cast("long").alias("doc"), F.col(text_col).cast("string").alias("text")).where("doc is not null")
-    counts = spark.sparkContext.broadcast(rarity(docs, text_col))
-    lines = settle(texts.mapInArrow(_lines(counts, threshold, min_words), "doc long, line int, same long, size int, counted long, first boolean, prefix array<long>"), "lines")
+    classes = spark.sparkContext.broadcast(rarity(docs, text_col))
+    lines = settle(texts.mapInArrow(_lines(classes, threshold, min_words), "doc long, line int, same long, size int, counted long, odd long, first boolean, prefix array<long>"), "lines")
 
     groups = lines.groupBy("same", "size").agg(F.min(F.struct("doc", "line")).alias("head"), F.count("*").alias("n")).where("n > 1")
     exact = lines.select("doc", "line", "same", "size").join(groups, ["same", "size"]).where(F.struct("doc", "line") > F.col("head")).select("doc", "line")
 
-    postings = lines.where("first").select(F.posexplode("prefix").alias("place", "word"), "doc", "line", "size", "counted")
+    postings = lines.where("first").select(F.posexplode("prefix").alias("place", "word"), "doc", "line", "size", "counted", "odd")
 
     def candidates(rows: DataFrame, most: int | None) -> DataFrame:
-        rows = rows.select("word", "doc", "line", "size", "place", "counted", "probe")
+        rows = rows.select("word", "doc", "line", "size", "place", "counted", "odd", "probe")
         return rows.repartition("word").sortWithinPartitions("word", "doc", "line").mapInArrow(_candidates(threshold, most), _PAIR).distinct()
 
     def verified(pairs: DataFrame) -> DataFrame:
         ends = pairs.select("doc", "line").unionByName(pairs.select(F.col("to_doc").alias("doc"), F.col("to_line").alias("line"))).distinct()
         wanted = settle(ends.groupBy("doc").agg(F.collect_list("line").alias("wanted")), "wanted")
         size = wanted.agg(F.sum(F.size("wanted"))).first()[0] or 0
-        sets = settle(texts.join(_small(wanted, size), "doc").select("doc", "text", "wanted").mapInArrow(_sets(counts), "doc long, line int, words array<long>").dropDuplicates(["doc", "line"]), "sets")
+        sets = settle(texts.join(_small(wanted, size), "doc").select("doc", "text", "wanted").mapInArrow(_sets, "doc long, line int, words array<long>"), "sets")
         left = pairs.join(sets.withColumnRenamed("words", "x"), ["doc", "line"])
         both = left.join(sets.select(F.col("doc").alias("to_doc"), F.col("line").alias("to_line"), F.col("words").alias("y")), ["to_doc", "to_line"])
         p, q = threshold
@@ -281,10 +353,11 @@ def repeated_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     first = settle(candidates(postings.withColumn("probe", F.lit(True)), nearest), "candidates")
     near = settle(verified(first.where("to_doc is not null")), "near")
     open_ = settle(first.where("to_doc is null").select("doc", "line").distinct().join(near, ["doc", "line"], "left_anti"), "open")
-    if not open_.isEmpty():
-        probes = postings.join(open_.withColumn("probe", F.lit(True)), ["doc", "line"], "left").withColumn("probe", F.coalesce("probe", F.lit(False)))
-        words = postings.join(open_, ["doc", "line"], "left_semi").select("word").distinct()
-        near = near.unionByName(verified(candidates(probes.join(words, "word", "left_semi"), None)))
+    left = open_.count()
+    if left:
+        words = settle(postings.join(_small(open_, left), ["doc", "line"], "left_semi").select("word").distinct(), "words")
+        rest = postings.join(_small(words, words.count()), "word", "left_semi").join(_small(open_.withColumn("probe", F.lit(True)), left), ["doc", "line"], "left")
+        near = near.unionByName(verified(candidates(rest.withColumn("probe", F.coalesce("probe", F.lit(False))), None)))
     return exact.unionByName(near).distinct()
 
 
