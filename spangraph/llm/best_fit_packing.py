@@ -125,8 +125,8 @@ def pieces(docs: DataFrame, vocabulary: str, end_id: int, size: int, id_col: str
         encode = encoder(vocabulary).encode
         for batch in batches:
             rows: list[tuple] = []
-            for doc_id, text in zip(batch.column(0).to_pylist(), batch.column(1)):
-                ids = encode([text.as_py()])[0] + final
+            for doc_id, got in zip(batch.column(0).to_pylist(), encode(batch.column(1).to_pylist())):
+                ids = got + final
                 for k, at in enumerate(range(0, len(ids), 4 * size)):
                     part = ids[at : at + 4 * size]
                     rows.append((doc_id, k, at // 4, len(part) // 4, zlib.crc32(part)))

@@ -165,9 +165,9 @@ def write(docs: DataFrame, vocabulary: str, end_id: int, folder: str | None = No
             return pa.RecordBatch.from_pydict({"uri": [uri], "part": pa.array([part], pa.int64()), "number": pa.array([number], pa.int64()), "documents": pa.array([len(ids)], pa.int64()), "tokens": pa.array([held], pa.int64())})
 
         for batch in batches:
-            for doc_id, text in zip(batch.column(0).to_pylist(), batch.column(1)):
+            for doc_id, got in zip(batch.column(0).to_pylist(), encode(batch.column(1).to_pylist())):
                 doc_ids.append(doc_id)
-                ids.append(encode([text.as_py()])[0] + final)
+                ids.append(got + final)
                 held += len(ids[-1]) // 4
                 if held >= FILE_TOKENS:
                     yield close()

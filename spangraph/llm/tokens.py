@@ -11,6 +11,7 @@ from __future__ import annotations
 
 import re
 import struct
+from itertools import chain
 
 import numpy as np
 
@@ -20,8 +21,25 @@ MEMORY = 800_000
 _CUT = "\x01"
 #: White space beside white space: the byte-level rules split such runs by what follows.
 _RUNS = re.compile(r"[\s\x1c-\x1f\x85]{2}|[\x01\x0b\x0c\x1c-\x1f\x85   -     　\t\r]")
-#: Control characters that Python, but not the tokenizer, takes for white space.
-_ODD = re.compile(r"[\x1c-\x1f]")
+#: The mark, and what Python but not the tokenizer takes for white space.
+_ODD = re.compile(r"[\x01\x1c-\x1f]")
+#: Pieces of Latin letters, digits and ASCII signs, which both sides class and fold alike.
+_PLAIN = re.compile(r"[ \n]?[\x21-\x7e\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u012f\u0132-\u017f]*").fullmatch
+_LATIN = r"A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u012f\u0132-\u017f"
+#: The two tokenizers' own rules of division, for such pieces.
+_BYTE_PARTS = re.compile(rf"'s|'t|'re|'ve|'m|'ll|'d| ?[{_LATIN}]+| ?[0-9]+| ?[^\s{_LATIN}0-9]+|\s+").findall
+_WORD_PARTS = re.compile(rf"'s|'t|'re|'ve|'m|'ll|'d|[{_LATIN}]+|[0-9]|[^\s{_LATIN}0-9]+").findall
+
+
+def _byte_chars() -> dict[int, int]:
+    """Byte-level vocabularies: bytes that print stand for themselves, the others for 256 and on."""
+    prints = {*range(33, 127), *range(161, 173), *range(174, 256)}
+    rest = [b for b in range(256) if b not in prints]
+    return {b: b if b in prints else 256 + rest.index(b) for b in range(256)}
+
+
+_BYTE_CHARS = _byte_chars()
+_PACKS = [struct.Struct(f"<{n}I").pack for n in range(24)]
 
 
 class PieceEncoder:
@@ -62,25 +80,35 @@ class PieceEncoder:
             return text.replace(" ", "\x01 ").replace("\n", "\x01\n\x01").split(_CUT)
         return None
 
-    def encode(self, texts: list[str | None]) -> list[bytes]:
+    def _learn(self, pieces: list[str]) -> None:
+        """Remember the ids of new pieces: by the library's merges alone where the piece is plain."""
+        merge, known, whole = self.tokenizer.model.tokenize, self.known, []
+        pack = _PACKS
+        for piece in pieces:
+            if not _PLAIN(piece):
+                whole.append(piece)
+                continue
+            if self.kind == "bytes":
+                ids = [t.id for part in _BYTE_PARTS(piece) for t in merge(part.encode().decode("latin-1").translate(_BYTE_CHARS))]
+            else:
+                ids = [t.id for part in _WORD_PARTS(piece.lower()) for t in merge(part.encode().decode("latin-1").translate(_BYTE_CHARS))]
+            known[piece] = pack[len(ids)](*ids) if len(ids) < len(pack) else struct.pack(f"<{len(ids)}I", *ids)
+        if whole:
+            known.update(zip(whole, self.encode_whole(whole)))
+
+    def encode(self, texts: list[str | None], at_once: int = 256) -> list[bytes]:
         """Ids of each text, null read as empty."""
         out: list[bytes] = []
-        for text in texts:
-            if not text:
-                out.append(b"")
-                continue
-            pieces = self.pieces(text)
-            if pieces is None:
-                out.append(self.encode_whole([text])[0])
-                continue
-            try:
-                out.append(b"".join(map(self.known.__getitem__, pieces)))
-            except KeyError:
-                if len(self.known) > self.memory:
-                    self.known = {}
-                new = list(set(pieces).difference(self.known))
-                self.known.update(zip(new, self.encode_whole(new)))
-                out.append(b"".join(map(self.known.__getitem__, pieces)))
+        for k in range(0, len(texts), at_once):
+            cut = [self.pieces(text) if text else [] for text in texts[k : k + at_once]]
+            if len(self.known) > self.memory:
+                self.known = {}
+            new = set(chain.from_iterable(x for x in cut if x)).difference(self.known)
+            if new:
+                self._learn(list(new))
+            known = self.known.__getitem__
+            for text, pieces in zip(texts[k : k + at_once], cut):
+                out.append(self.encode_whole([text])[0] if pieces is None else b"".join(map(known, pieces)))
         return out
 
 
