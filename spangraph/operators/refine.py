@@ -134,7 +134,7 @@ def refine(prep: Prepared, labels: DataFrame, theta: float = 0.01, gain: str = "
         n = moves.count()
         if n == 0:
             break
-        state = cut(cohesion_terms(prep, apply_moves(state, moves), outside))
+        state = cut(cohesion_terms(prep, cut(apply_moves(state, moves)), outside))
         new = int(state.agg(F.coalesce(F.sum("ppb"), F.lit(0))).first()[0])
         best.trace.append({"round": k, "ppb_sum": new, "moves": n})
         done = converged(total, new, theta)

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import tempfile
+import uuid
 from dataclasses import dataclass
 
 from pyspark.sql import DataFrame, SparkSession
@@ -62,10 +63,17 @@ class Prepared:
 
 
 def cut(df: DataFrame) -> DataFrame:
-    """Cut lineage by a reliable checkpoint in the folder the cluster names."""
+    """Cut lineage by a table in the folder the cluster names for checkpoints.
+
+    A table, not ``checkpoint()``: that keeps the plan's constraints, which grow
+    with every round of an iteration until planning takes longer than running.
+    """
     spark: SparkSession = df.sparkSession
     sc = spark.sparkContext
-    if sc.getCheckpointDir() is None:
-        named = spark.conf.get("spark.checkpoint.dir", None)
-        sc.setCheckpointDir(named or tempfile.mkdtemp(prefix="spangraph-checkpoint-"))
-    return df.checkpoint(eager=True)
+    base = spark.conf.get("spark.checkpoint.dir", None) or sc.getConf().get("spark.checkpoint.dir")
+    if base is None:
+        base = getattr(sc, "_spangraph_tables", None) or "file://" + tempfile.mkdtemp(prefix="spangraph-")
+        sc._spangraph_tables = base
+    path = f"{base.rstrip('/')}/table-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return spark.read.schema(df.schema).parquet(path)
