@@ -29,6 +29,8 @@ from spangraph.llm.tokens import encoder
 
 #: Pieces that are packed together.
 GROUP = 1 << 14
+#: Text pieces whose ids a worker remembers.
+PIECES_KNOWN = 300_000
 
 
 def best_fit(lengths: list[int], size: int) -> list[list[int]]:
@@ -122,8 +124,8 @@ def pieces(docs: DataFrame, vocabulary: str, end_id: int, size: int, id_col: str
     final = np.array([end_id], "<u4").tobytes()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encode = encoder(vocabulary).encode
-        for batch in batches:
+        encode = encoder(vocabulary, PIECES_KNOWN).encode
+        for batch in (whole.slice(k, 500) for whole in batches for k in range(0, len(whole), 500)):
             rows: list[tuple] = []
             for doc_id, got in zip(batch.column(0).to_pylist(), encode(batch.column(1).to_pylist())):
                 ids = got + final

@@ -38,13 +38,13 @@ NEIGHBOURS = 25
 MOST_LABELLED = 6000
 HELD_OUT = 1
 #: Bytes of text, and texts, that are counted at once.
-CHUNK, ROWS = 1 << 21, 512
+CHUNK, ROWS = 1 << 20, 256
 #: Byte classes: signs stand for themselves, letters and digits for their kind.
-_CLASS = np.arange(256, dtype=np.int64) % 64
+_CLASS = np.arange(256, dtype=np.int32) % 64
 _CLASS[48:58], _CLASS[65:91], _CLASS[97:123], _CLASS[128:] = 1, 2, 3, 4
 #: Which term each pair of bytes, and each triple of classes, is.
-_PAIR = np.random.default_rng(11).integers(0, PAIRS, 1 << 16, dtype=np.int64)
-_SHAPE = np.random.default_rng(12).integers(PAIRS, PAIRS + SHAPES, 1 << 18, dtype=np.int64)
+_PAIR = np.random.default_rng(11).integers(0, PAIRS, 1 << 16, dtype=np.int32)
+_SHAPE = np.random.default_rng(12).integers(PAIRS, PAIRS + SHAPES, 1 << 18, dtype=np.int32)
 
 
 def held_out(id_col: str = "doc_id") -> Column:
@@ -54,26 +54,28 @@ def held_out(id_col: str = "doc_id") -> Column:
 
 def _term_counts(texts: pa.Array) -> Iterator[np.ndarray]:
     """Log term counts of the texts, whole, in order; null texts are empty."""
-    raw = [t.encode() if t else b"" for t in texts.to_pylist()]
-    at = 0
-    while at < len(raw):
-        end, held = at, 0
-        while end < len(raw) and end - at < ROWS and (end == at or held + len(raw[end]) <= CHUNK):
-            held += len(raw[end])
-            end += 1
-        sizes = np.array([len(x) for x in raw[at:end]])
-        data = np.frombuffer(b"".join(raw[at:end]), np.uint8).astype(np.int64)
-        row = np.repeat(np.arange(end - at), sizes)
-        found = []
+    at, n = 0, len(texts)
+    while at < n:
+        raw: list[bytes] = []
+        held = 0
+        while at < n and len(raw) < ROWS and held < CHUNK:
+            raw.append((texts[at].as_py() or "").encode())
+            held += len(raw[-1])
+            at += 1
+        sizes = np.array([len(x) for x in raw])
+        data = np.frombuffer(b"".join(raw), np.uint8).astype(np.int32)
+        row = np.repeat(np.arange(len(raw), dtype=np.int32), sizes)
+        counts = np.zeros((len(raw), TERMS), np.float32)
         if len(data) > 2:
-            kind, base = _CLASS[data], row * TERMS
-            found.append((_PAIR[data[:-1] << 8 | data[1:]] + base[:-1])[row[1:] == row[:-1]])
-            found.append((_SHAPE[kind[:-2] << 12 | kind[1:-1] << 6 | kind[2:]] + base[:-2])[row[2:] == row[:-2]])
-        counts = np.bincount(np.concatenate(found) if found else np.zeros(0, np.int64), minlength=(end - at) * TERMS).reshape(-1, TERMS)
-        words = [x.split() for x in raw[at:end]]
-        counts[:, -1] = [sum(map(eq, w, islice(w, 1, None))) for w in words]
-        yield np.log1p(counts).astype(np.float32)
-        at = end
+            kind, base = _CLASS[data], row * np.int32(TERMS)
+            pairs = (_PAIR[data[:-1] << 8 | data[1:]] + base[:-1])[row[1:] == row[:-1]]
+            shapes = (_SHAPE[kind[:-2] << 12 | kind[1:-1] << 6 | kind[2:]] + base[:-2])[row[2:] == row[:-2]]
+            counts += np.bincount(pairs, minlength=counts.size).reshape(counts.shape)
+            counts += np.bincount(shapes, minlength=counts.size).reshape(counts.shape)
+        for k, text in enumerate(raw):
+            words = text.split()
+            counts[k, -1] = sum(map(eq, words, islice(words, 1, None)))
+        yield np.log1p(counts)
 
 
 def weighted(counts: np.ndarray, idf: np.ndarray) -> np.ndarray:
@@ -173,8 +175,11 @@ def score(docs: DataFrame, model: Neighbours, text_col: str = "text") -> DataFra
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         model = sent.value
         for batch in batches:
-            got = [model.scores(c) for c in _term_counts(batch.column(place))]
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(np.concatenate(got) if got else np.zeros(0), pa.float64())], [*batch.schema.names, "score"])
+            at = 0
+            for counts in _term_counts(batch.column(place)):
+                part = batch.slice(at, len(counts))
+                yield pa.RecordBatch.from_arrays([*part.columns, pa.array(model.scores(counts), pa.float64())], [*part.schema.names, "score"])
+                at += len(counts)
 
     return docs.mapInArrow(run, schema)
 

@@ -115,13 +115,13 @@ class PieceEncoder:
 _encoders: dict[str, PieceEncoder] = {}
 
 
-def encoder(path: str) -> PieceEncoder:
-    """This worker's encoder of a vocabulary file."""
+def encoder(path: str, memory: int = MEMORY) -> PieceEncoder:
+    """This worker's encoder of a vocabulary file, which remembers so many pieces."""
     import os
 
     os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
     if path not in _encoders:
-        _encoders[path] = PieceEncoder(path)
+        _encoders[path] = PieceEncoder(path, memory)
     return _encoders[path]
 
 
