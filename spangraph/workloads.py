@@ -10,13 +10,14 @@ from pyspark.sql import functions as F
 from spangraph import oracles as O
 from spangraph.operators import baselines, measures, quality, refine, seeding, spans, triangles, view
 from spangraph.operators.detect import communities
+from spangraph.plans import surface
 from spangraph.schemas import Prepared, View, Window
 from spangraph.sources.graphs import BUILDERS, WINDOWS, truth
 from spangraph.streaming import events as streams
 
 Query = Callable[[SparkSession, str], DataFrame]
-QUERIES: dict[str, Query] = {}
-ORACLES: dict[str, str] = {}
+QUERIES: dict[str, Query] = dict(surface.QUERIES)
+ORACLES: dict[str, str] = dict(surface.ORACLES)
 
 
 def add(name: str, sql: str | None = None) -> Callable[[Query], Query]:
