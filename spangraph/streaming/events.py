@@ -48,3 +48,10 @@ def distinct_events(spark: SparkSession, folder: str) -> DataFrame:
     """One row: events after repeats within the watermark are dropped."""
     kept = stream_events(spark, folder).withWatermark("ts", "40 days").dropDuplicatesWithinWatermark(["event_id"])
     return drain(kept.select("event_id")).agg(F.count("*").alias("n"))
+
+
+def view_then_purchase(spark: SparkSession, folder: str) -> DataFrame:
+    """(view_id, purchase_id): purchases within an hour of a view by the same user, joined as two streams."""
+    kind = lambda k, name: stream_events(spark, folder).where(F.col("event_type") == k).select(F.col("event_id").alias(f"{name}_id"), F.col("user_id").alias(f"{name}_user"), F.col("ts").alias(f"{name}_ts")).withWatermark(f"{name}_ts", "1 day")
+    met = kind("view", "view").join(kind("purchase", "purchase"), F.expr("view_user = purchase_user AND purchase_ts >= view_ts AND purchase_ts <= view_ts + INTERVAL 1 HOUR"))
+    return drain(met.select("view_id", "purchase_id"))

@@ -141,3 +141,11 @@ add("h01_trace_trade")(lambda s, d: s.createDataFrame([(x["round"], x["ppb_sum"]
 add("j44_stream_tumbling_counts", "SELECT event_type, CAST(date_trunc('day', ts) AS TIMESTAMP) AS day, count(*) AS n FROM events GROUP BY 1, 2")(streams.daily_counts)
 add("j45_stream_session_spans")(streams.session_spans)
 add("j47_stream_distinct_events", "SELECT count(DISTINCT event_id) AS n FROM events")(streams.distinct_events)
+add("j49_stream_stream_join", """SELECT v.event_id AS view_id, p.event_id AS purchase_id FROM events v JOIN events p ON v.user_id = p.user_id AND p.ts BETWEEN v.ts AND v.ts + INTERVAL 1 HOUR
+WHERE v.event_type = 'view' AND p.event_type = 'purchase'""")(streams.view_then_purchase)
+add("j56_sampled_edges_coorder")(lambda s, d: triangles.triangles(_sampled(_view(s, d, "coorder"), 4)).agg((F.count("*") * 64).alias("triangles"), (F.coalesce(F.sum("ticks"), F.lit(0)) * 64).alias("ticks")))
+
+
+def _sampled(v: View, one_in: int) -> View:
+    """A view that keeps one edge in so many, by hash; triangle counts then stand for one_in ** 3 each."""
+    return View(v.vertices, v.edges.where(F.pmod(F.xxhash64("src", "dst"), F.lit(one_in)) == 0), v.window)
