@@ -30,7 +30,7 @@ from spangraph.llm.tokens import encoder
 #: Pieces that are packed together.
 GROUP = 1 << 14
 #: Text pieces whose ids a worker remembers.
-PIECES_KNOWN = 300_000
+PIECES_KNOWN = 500_000
 
 
 def best_fit(lengths: list[int], size: int) -> list[list[int]]:

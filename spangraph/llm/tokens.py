@@ -11,18 +11,14 @@ from __future__ import annotations
 
 import re
 import struct
-from itertools import chain
+from itertools import chain, islice
 
 import numpy as np
 
 #: Most pieces a worker remembers; it starts afresh beyond.
 MEMORY = 800_000
-#: A cut mark that must not occur in a text.
-_CUT = "\x01"
-#: White space beside white space: the byte-level rules split such runs by what follows.
-_RUNS = re.compile(r"[\s\x1c-\x1f\x85]{2}|[\x01\x0b\x0c\x1c-\x1f\x85   -     　\t\r]")
-#: The mark, and what Python but not the tokenizer takes for white space.
-_ODD = re.compile(r"[\x01\x1c-\x1f]")
+#: What Python but not the tokenizer takes for white space.
+_ODD = re.compile(r"[\x1c-\x1f]")
 #: Pieces of Latin letters, digits and ASCII signs, which both sides class and fold alike.
 _PLAIN = re.compile(r"[ \n]?[\x21-\x7e\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u012f\u0132-\u017f]*").fullmatch
 _LATIN = r"A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u012f\u0132-\u017f"
@@ -39,6 +35,7 @@ def _byte_chars() -> dict[int, int]:
 
 
 _BYTE_CHARS = _byte_chars()
+_SPACE_CHAR = chr(_BYTE_CHARS[32])
 _PACKS = [struct.Struct(f"<{n}I").pack for n in range(24)]
 
 
@@ -67,49 +64,66 @@ class PieceEncoder:
             self.kind = "whole"
         self.memory = memory
         self.known: dict[str, bytes] = {}
+        self.first: dict[str, bytes] = {}
+        self.line_end = self.encode_whole(["\n"])[0]
 
     def encode_whole(self, texts: list[str]) -> list[bytes]:
         """The library's own ids of each text."""
         return [struct.pack(f"<{len(ids)}I", *ids) for ids in (x.ids for x in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False))]
 
-    def pieces(self, text: str) -> list[str] | None:
-        """Pieces whose ids, in order, are those of the text; None if that isn't sure."""
-        if self.kind == "words":
-            return None if _ODD.search(text) else text.split()
-        if self.kind == "bytes" and not _RUNS.search(text):
-            return text.replace(" ", "\x01 ").replace("\n", "\x01\n\x01").split(_CUT)
-        return None
-
-    def _learn(self, pieces: list[str]) -> None:
-        """Remember the ids of new pieces: by the library's merges alone where the piece is plain."""
-        merge, known, whole = self.tokenizer.model.tokenize, self.known, []
-        pack = _PACKS
+    def _learn(self, pieces: list[str]) -> list[bytes]:
+        """Ids of pieces: by the library's merges alone where the piece is plain."""
+        merge, out = self.tokenizer.model.tokenize, []
+        parts = _BYTE_PARTS if self.kind == "bytes" else _WORD_PARTS
         for piece in pieces:
             if not _PLAIN(piece):
-                whole.append(piece)
+                out.append(self.encode_whole([piece])[0])
                 continue
-            if self.kind == "bytes":
-                ids = [t.id for part in _BYTE_PARTS(piece) for t in merge(part.encode().decode("latin-1").translate(_BYTE_CHARS))]
+            said = piece if self.kind == "bytes" else piece.lower()
+            some = (said,) if said.isalpha() else parts(said)
+            if said.isascii() and "\n" not in said:  # such bytes stand for themselves, but for the space
+                ids = [t.id for part in some for t in merge(part.replace(" ", _SPACE_CHAR))]
             else:
-                ids = [t.id for part in _WORD_PARTS(piece.lower()) for t in merge(part.encode().decode("latin-1").translate(_BYTE_CHARS))]
-            known[piece] = pack[len(ids)](*ids) if len(ids) < len(pack) else struct.pack(f"<{len(ids)}I", *ids)
-        if whole:
-            known.update(zip(whole, self.encode_whole(whole)))
+                ids = [t.id for part in some for t in merge(part.encode().decode("latin-1").translate(_BYTE_CHARS))]
+            out.append(_PACKS[len(ids)](*ids) if len(ids) < len(_PACKS) else struct.pack(f"<{len(ids)}I", *ids))
+        return out
+
+    def _remember(self, known: dict, words: set[str], before: str) -> None:
+        """Learn new words of a byte-level text. White space at either end of one isn't safe to cut at."""
+        new = list(words.difference(known))
+        safe = [w for w in new if w and not w[0].isspace() and not w[-1].isspace()]
+        known.update(dict.fromkeys(new))
+        known.update(zip(safe, self._learn([before + w for w in safe])))
+
+    def _encode_bytes(self, texts: list[str | None]) -> list[bytes]:
+        """Cut at single spaces and line ends: the space belongs to the word after it."""
+        cut = [[line.split(" ") for line in text.split("\n")] if text else [] for text in texts]
+        if len(self.known) + len(self.first) > self.memory:
+            self.known, self.first = {}, {}
+        self._remember(self.first, {line[0] for doc in cut for line in doc}, "")
+        self._remember(self.known, set(chain.from_iterable(islice(line, 1, None) for doc in cut for line in doc)), " ")
+        first, known, out = self.first.__getitem__, self.known.__getitem__, []
+        for text, doc in zip(texts, cut):
+            try:
+                out.append(self.line_end.join([b"".join((first(line[0]), *map(known, islice(line, 1, None)))) for line in doc]))
+            except TypeError:  # a cut that isn't sure
+                out.append(self.encode_whole([text])[0])
+        return out
+
+    def _encode_words(self, texts: list[str | None]) -> list[bytes]:
+        """Cut at white space, which only divides."""
+        cut = [None if text and _ODD.search(text) else (text or "").split() for text in texts]
+        if len(self.known) > self.memory:
+            self.known = {}
+        new = list(set(chain.from_iterable(x for x in cut if x)).difference(self.known))
+        self.known.update(zip(new, self._learn(new)))
+        known = self.known.__getitem__
+        return [self.encode_whole([text])[0] if words is None else b"".join(map(known, words)) for text, words in zip(texts, cut)]
 
     def encode(self, texts: list[str | None], at_once: int = 256) -> list[bytes]:
         """Ids of each text, null read as empty."""
-        out: list[bytes] = []
-        for k in range(0, len(texts), at_once):
-            cut = [self.pieces(text) if text else [] for text in texts[k : k + at_once]]
-            if len(self.known) > self.memory:
-                self.known = {}
-            new = set(chain.from_iterable(x for x in cut if x)).difference(self.known)
-            if new:
-                self._learn(list(new))
-            known = self.known.__getitem__
-            for text, pieces in zip(texts[k : k + at_once], cut):
-                out.append(self.encode_whole([text])[0] if pieces is None else b"".join(map(known, pieces)))
-        return out
+        way = {"bytes": self._encode_bytes, "words": self._encode_words, "whole": lambda some: self.encode_whole([x or "" for x in some])}[self.kind]
+        return [ids for k in range(0, len(texts), at_once) for ids in way(texts[k : k + at_once])]
 
 
 _encoders: dict[str, PieceEncoder] = {}
