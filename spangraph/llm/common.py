@@ -18,15 +18,22 @@ from pyspark.sql import functions as F
 #: Width of an id bucket. A bucket holds at most this many distinct ids, so a
 #: window over one bucket is bounded whatever the table's size.
 ID_BUCKET = 512
+#: Narrow rows that may be broadcast, once counted; beyond, the join is shuffled.
+BROADCAST_ROWS = 2_000_000
+#: Rows of an Arrow batch of texts.
+BATCH_ROWS = 2000
 
 
 def ship(spark: SparkSession) -> None:
     """Send this package to the Python workers, once per session.
 
     Needed where the package isn't installed on the executors; Spark's own file
-    server carries the archive.
+    server carries the archive. Texts are long, so Arrow batches are kept to
+    ``BATCH_ROWS`` rows, which bounds what a worker holds.
     """
     sc = spark.sparkContext
+    if int(spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch")) > BATCH_ROWS:
+        spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(BATCH_ROWS))
     if getattr(sc, "_spangraph_shipped", False):
         return
     top = Path(__file__).resolve().parents[1]
@@ -84,6 +91,11 @@ def discard(df: DataFrame) -> None:
             path.getFileSystem(conf).delete(path, True)
 
 
+def small(df: DataFrame, rows: int, most: int = BROADCAST_ROWS) -> DataFrame:
+    """``df``, of so many counted rows, with a broadcast hint if they are few enough."""
+    return F.broadcast(df) if rows <= most else df
+
+
 def id_bucket(col: str, width: int = ID_BUCKET) -> Column:
     """Bucket of an integer id; null ids share one bucket of their own."""
     return F.floor(F.col(col) / F.lit(width)).cast("long")

@@ -32,19 +32,21 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from spangraph.llm.common import settle, ship
+from spangraph.llm.common import settle, ship, small
 
 #: Least Jaccard similarity, as a fraction.
 THRESHOLD = (4, 5)
 #: Fewest distinct words of a line that is compared.
 MIN_WORDS = 5
 RARITY_BUCKETS = 1 << 21
+#: Buckets whose counts travel together.
+_TALLY = 1 << 11
 #: Candidates of a line and word in the first round: the most alike by sketch of so many.
 NEAREST, LOOK = 2, 32
-#: Rows that may be broadcast; beyond, the join is shuffled.
-BROADCAST_ROWS = 2_000_000
+#: Postings that are compared at once, by whole words.
+AT_ONCE = 1 << 16
 #: Bytes of text that are taken apart at once.
-CHUNK = 1 << 21
+CHUNK = 1 << 20
 
 #: A word's key: frequency class, then hash. Beside it stands the line in a chunk.
 _HASH_BITS, _CLASS_BITS = 38, 8
@@ -137,23 +139,42 @@ def _chunks(texts: pa.Array) -> Iterator[tuple[np.ndarray, Taken]]:
 
 
 def _word_counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    total = np.zeros(RARITY_BUCKETS, np.int32)
+    """Words of a task by hash bucket, as rows of ``_TALLY`` neighbouring counts."""
+    total = np.zeros(RARITY_BUCKETS, np.int64)
     for batch in batches:
         for _, took in _chunks(batch.column(0)):
             bucket, n = np.unique((took.hashes % np.uint64(RARITY_BUCKETS)).astype(np.int32), return_counts=True)
-            total[bucket] += n.astype(np.int32)
-    at = np.flatnonzero(total)
-    for k in range(0, len(at), 100_000):
-        yield pa.RecordBatch.from_pydict({"bucket": pa.array(at[k : k + 100_000], pa.int32()), "n": pa.array(total[at[k : k + 100_000]], pa.int32())})
+            total[bucket] += n
+    rows = total.reshape(-1, _TALLY)
+    used = np.flatnonzero(rows.any(axis=1))
+    for k in range(0, len(used), 256):
+        part = used[k : k + 256]
+        yield pa.RecordBatch.from_pydict({"chunk": pa.array(part, pa.int32()), "n": pa.array([rows[x].tobytes() for x in part], pa.binary())})
+
+
+def _summed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Sorted (chunk, counts) -> frequency classes of each chunk."""
+    at, total = None, np.zeros(_TALLY, np.int64)
+    classes = lambda: pa.RecordBatch.from_pydict({"chunk": pa.array([at], pa.int32()), "c": pa.array([np.minimum(8 * np.log2(total + 1), 255).astype(np.uint8).tobytes()], pa.binary())})
+    for batch in batches:
+        for chunk, n in zip(batch.column(0).to_pylist(), batch.column(1)):
+            if at is not None and chunk != at:
+                yield classes()
+                total = np.zeros(_TALLY, np.int64)
+            at = chunk
+            total += np.frombuffer(n.as_buffer(), np.int64)
+    if at is not None:
+        yield classes()
 
 
 def rarity(docs: DataFrame, text_col: str) -> np.ndarray:
     """Frequency class (eighths of a binary logarithm) by hash bucket, a byte each."""
-    rows = docs.select(F.col(text_col).cast("string").alias("t")).mapInArrow(_word_counts, "bucket int, n int").groupBy("bucket").agg(F.sum("n").alias("n"))
-    classes = rows.select("bucket", F.least(F.lit(255), F.floor(8 * F.log2(F.col("n") + 1))).cast("short").alias("c")).toArrow()
-    out = np.zeros(RARITY_BUCKETS, np.uint8)
-    out[classes.column("bucket").to_numpy()] = classes.column("c").to_numpy()
-    return out
+    rows = docs.select(F.col(text_col).cast("string").alias("t")).mapInArrow(_word_counts, "chunk int, n binary")
+    got = rows.repartition("chunk").sortWithinPartitions("chunk").mapInArrow(_summed, "chunk int, c binary").toArrow()
+    out = np.zeros((RARITY_BUCKETS // _TALLY, _TALLY), np.uint8)
+    for chunk, c in zip(got.column("chunk").to_pylist(), got.column("c").to_pylist()):
+        out[chunk] = np.frombuffer(c, np.uint8)
+    return out.ravel()
 
 
 def prefix_length(size, threshold: tuple[int, int]):
@@ -170,7 +191,7 @@ def _lines(classes, threshold: tuple[int, int], min_words: int):
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        kinds, met = classes.value, np.zeros(0, np.uint64)
+        kinds, met = classes.value, set()
         hash_mask, key_mask = np.uint64((1 << _HASH_BITS) - 1), np.uint64((1 << _KEY_BITS) - 1)
         for batch in batches:
             doc_ids = batch.column(0).to_numpy(zero_copy_only=False)
@@ -203,9 +224,9 @@ def _lines(classes, threshold: tuple[int, int], min_words: int):
                     _, index = np.unique(same, return_index=True)
                     fresh = np.zeros(len(size), bool)
                     fresh[index] = True
-                    fresh &= ~np.isin(same, met)
-                    if len(met) < 1_000_000:
-                        met = np.concatenate([met, same[fresh]])
+                    fresh &= np.fromiter((x not in met for x in same.tolist()), bool, len(same))
+                    if len(met) < 300_000:
+                        met.update(same[fresh].tolist())
                     length = np.where(fresh, prefix_length(size, threshold), 0)
                     within = np.arange(len(own)) - begin[own] < length[own]
                     lists = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(length)]), pa.int32()), pa.array(key[within].view(np.int64)))
@@ -241,30 +262,33 @@ def _sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def _candidates(threshold: tuple[int, int], nearest: int | None):
     """Sorted postings (word, doc, line, size, place, counted, odd, probe) -> candidate pairs.
 
-    With ``nearest``, each later line looks at its nearest earlier ones of the
-    same word, up to ``LOOK``, and takes the ``nearest`` that are most alike by
-    sketch; if there may be more, a row without partner says so.
+    With ``nearest``, each line looks at the first earlier ones of the same word,
+    up to ``LOOK`` (what copies were made of comes first), and takes the
+    ``nearest`` that are most alike by sketch; if there may be more, a row without
+    partner says so.
     """
     p, q = threshold
 
-    def pairs(word, doc, line, size, place, counted, odd, probe):
+    def pairs(*columns):
+        order = np.lexsort((columns[2], columns[1], columns[0]))
+        word, doc, line, size, place, counted, odd, probe = (x[order] for x in columns)
         n = len(word)
         spread = (counted.view(np.uint64)[:, None] >> (np.arange(16, dtype=np.uint64) * np.uint64(4)) & np.uint64(15)).astype(np.int8)
         found = np.zeros(n, np.int32)
         behind, odd = size - place - 1, odd.view(np.uint64)
-        i, d = np.arange(n), 0
+        start, d = np.searchsorted(word, word), -1
         later, earlier, far = [], [], []
+        j = np.flatnonzero(probe)
         while True:
             d += 1
-            i = i[i + d < n]
-            i = i[word[i + d] == word[i]] if len(i) else i
-            if not len(i):
+            j = j[start[j] + d < j]
+            if nearest is not None:
+                j = j[found[j] <= LOOK]
+            if not len(j):
                 break
-            j = i + d
+            i = start[j] + d
             want = p * (size[i].astype(np.int64) + size[j])  # overlap * (p + q) must reach it
-            ok = probe[j] & ((p + q) * (1 + np.minimum(behind[i], behind[j]).astype(np.int64)) >= want)
-            if nearest is not None:
-                ok &= found[j] <= LOOK
+            ok = (p + q) * (1 + np.minimum(behind[i], behind[j]).astype(np.int64)) >= want
             a, b, want = i[ok], j[ok], want[ok]
             if len(a):
                 total = size[a].astype(np.int64) + size[b]
@@ -293,33 +317,29 @@ def _candidates(threshold: tuple[int, int], nearest: int | None):
         return pa.RecordBatch.from_pydict({
             "doc": pa.array(np.concatenate([doc[b], doc[o]])), "line": pa.array(np.concatenate([line[b], line[o]]), pa.int32()),
             "to_doc": pa.array(np.concatenate([doc[a], doc[o]]), mask=np.concatenate([np.zeros(len(a), bool), ~none])), "to_line": pa.array(np.concatenate([line[a], line[o]]), pa.int32(), mask=np.concatenate([np.zeros(len(a), bool), ~none])),
+            "word": pa.array(np.concatenate([word[b], word[o]]), mask=np.concatenate([np.ones(len(a), bool), none])),
         })
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: list[np.ndarray] | None = None
+        held: list[list[np.ndarray]] = []
+        rows = 0
         for batch in batches:
-            now = [batch.column(k).to_numpy(zero_copy_only=False) for k in range(8)]
-            if held is not None:
-                now = [np.concatenate(x) for x in zip(held, now)]
-            word = now[0]
-            if not len(word):
+            held.append([batch.column(k).to_numpy(zero_copy_only=False) for k in range(8)])
+            rows += len(batch)
+            if rows < AT_ONCE:
                 continue
-            cut = int(np.searchsorted(word, word[-1]))  # the last word may go on
-            held = [x[cut:] for x in now]
+            now = [np.concatenate(x) for x in zip(*held)]
+            cut = int(np.searchsorted(now[0], now[0][-1]))  # the last word may go on
+            held, rows = [[x[cut:] for x in now]], len(now[0]) - cut
             if cut:
                 yield pairs(*(x[:cut] for x in now))
-        if held is not None and len(held[0]):
-            yield pairs(*held)
+        if rows:
+            yield pairs(*(np.concatenate(x) for x in zip(*held)))
 
     return run
 
 
-_PAIR = "doc long, line int, to_doc long, to_line int"
-
-
-def _small(df: DataFrame, rows: int) -> DataFrame:
-    """``df`` with a broadcast hint if it has few enough rows."""
-    return F.broadcast(df) if rows <= BROADCAST_ROWS else df
+_PAIR = "doc long, line int, to_doc long, to_line int, word long"
 
 
 def repeated_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", threshold: tuple[int, int] = THRESHOLD, min_words: int = MIN_WORDS, nearest: int = NEAREST) -> DataFrame:
@@ -330,34 +350,41 @@ def repeated_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     classes = spark.sparkContext.broadcast(rarity(docs, text_col))
     lines = settle(texts.mapInArrow(_lines(classes, threshold, min_words), "doc long, line int, same long, size int, counted long, odd long, first boolean, prefix array<long>"), "lines")
 
-    groups = lines.groupBy("same", "size").agg(F.min(F.struct("doc", "line")).alias("head"), F.count("*").alias("n")).where("n > 1")
-    exact = lines.select("doc", "line", "same", "size").join(groups, ["same", "size"]).where(F.struct("doc", "line") > F.col("head")).select("doc", "line")
+    # equal sets: only those met more than once are gathered
+    often = settle(lines.groupBy("same", "size").agg(F.count("*").alias("n")).where("n > 1").drop("n"), "often")
+    copies = lines.select("doc", "line", "same", "size").join(small(often, often.count()), ["same", "size"])
+    heads = settle(copies.groupBy("same", "size").agg(F.min(F.struct("doc", "line")).alias("head")), "heads")
+    exact = lines.select("doc", "line", "same", "size").join(small(heads, heads.count()), ["same", "size"]).where(F.struct("doc", "line") > F.col("head")).select("doc", "line")
 
     postings = lines.where("first").select(F.posexplode("prefix").alias("place", "word"), "doc", "line", "size", "counted", "odd")
 
     def candidates(rows: DataFrame, most: int | None) -> DataFrame:
         rows = rows.select("word", "doc", "line", "size", "place", "counted", "odd", "probe")
-        return rows.repartition("word").sortWithinPartitions("word", "doc", "line").mapInArrow(_candidates(threshold, most), _PAIR).distinct()
+        return rows.repartition("word").sortWithinPartitions("word").mapInArrow(_candidates(threshold, most), _PAIR).distinct()
 
     def verified(pairs: DataFrame) -> DataFrame:
-        ends = pairs.select("doc", "line").unionByName(pairs.select(F.col("to_doc").alias("doc"), F.col("to_line").alias("line"))).distinct()
+        n = pairs.count()
+        to = settle(pairs.select(F.col("to_doc").alias("doc"), F.col("to_line").alias("line")).distinct(), "to")
+        ends = pairs.select("doc", "line").unionByName(to).distinct()
         wanted = settle(ends.groupBy("doc").agg(F.collect_list("line").alias("wanted")), "wanted")
         size = wanted.agg(F.sum(F.size("wanted"))).first()[0] or 0
-        sets = settle(texts.join(_small(wanted, size), "doc").select("doc", "text", "wanted").mapInArrow(_sets, "doc long, line int, words array<long>"), "sets")
-        left = pairs.join(sets.withColumnRenamed("words", "x"), ["doc", "line"])
-        both = left.join(sets.select(F.col("doc").alias("to_doc"), F.col("line").alias("to_line"), F.col("words").alias("y")), ["to_doc", "to_line"])
+        sets = settle(texts.join(small(wanted, size), "doc").select("doc", "text", "wanted").mapInArrow(_sets, "doc long, line int, words array<long>"), "sets")
+        earlier = sets.join(small(to, to.count()), ["doc", "line"]).select(F.col("doc").alias("to_doc"), F.col("line").alias("to_line"), F.col("words").alias("y"))
+        both = sets.withColumnRenamed("words", "x").join(small(pairs, n), ["doc", "line"])
+        both = both.join(earlier, ["to_doc", "to_line"])
         p, q = threshold
         common = F.size(F.array_intersect("x", "y"))
         return both.where(common * q >= p * (F.size("x") + F.size("y") - common)).select("doc", "line").distinct()
 
     first = settle(candidates(postings.withColumn("probe", F.lit(True)), nearest), "candidates")
     near = settle(verified(first.where("to_doc is not null")), "near")
-    open_ = settle(first.where("to_doc is null").select("doc", "line").distinct().join(near, ["doc", "line"], "left_anti"), "open")
+    # lines without a match, and the words under which they have more candidates
+    open_ = settle(first.where("to_doc is null").select("doc", "line", "word").join(near, ["doc", "line"], "left_anti"), "open")
     left = open_.count()
     if left:
-        words = settle(postings.join(_small(open_, left), ["doc", "line"], "left_semi").select("word").distinct(), "words")
-        rest = postings.join(_small(words, words.count()), "word", "left_semi").join(_small(open_.withColumn("probe", F.lit(True)), left), ["doc", "line"], "left")
-        near = near.unionByName(verified(candidates(rest.withColumn("probe", F.coalesce("probe", F.lit(False))), None)))
+        words = open_.select(F.col("word").alias("_word")).distinct()
+        rest = postings.join(small(words, left), F.col("word") == F.col("_word"), "left_semi").join(small(open_.withColumn("probe", F.lit(True)), left), ["doc", "line", "word"], "left")
+        near = near.unionByName(verified(settle(candidates(rest.withColumn("probe", F.coalesce("probe", F.lit(False))), None), "rest")))
     return exact.unionByName(near).distinct()
 
 
@@ -372,7 +399,7 @@ def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     """
     gone = settle(repeated_lines(docs, id_col, text_col, threshold, min_words).groupBy("doc").agg(F.collect_list("line").alias("gone")), "gone")
     rows = gone.agg(F.sum(F.size("gone"))).first()[0] or 0
-    gone = _small(gone.select(F.col("doc").alias("_doc"), F.col("gone").alias("_gone")), rows)
+    gone = small(gone.select(F.col("doc").alias("_doc"), F.col("gone").alias("_gone")), rows)
     out = docs.join(gone, F.col(id_col) == F.col("_doc"), "left")
     lines = F.split(F.col(text_col), "\n", -1)
     kept = F.when(F.col("_gone").isNull(), F.col(text_col)).otherwise(F.array_join(F.filter(lines, lambda x, i: ~F.array_contains("_gone", i)), "\n"))

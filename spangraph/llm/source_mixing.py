@@ -26,7 +26,7 @@ from math import ceil, floor
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from spangraph.llm.common import ID_BUCKET, id_bucket, settle
+from spangraph.llm.common import ID_BUCKET, id_bucket, settle, small
 
 #: Documents of a block.
 BLOCK = 16
@@ -165,5 +165,5 @@ def in_mixed_order(docs: DataFrame, weights: dict[str, float] | None = None, blo
 
     Rows that share an id take the least position of that id; null ids come first.
     """
-    at = mixed(docs, weights, block, SLOTS, id_col, source_col).groupBy(F.col(id_col).alias("_id")).agg(F.min("position").alias("_at"))
-    return docs.join(at, F.col(id_col) == F.col("_id"), "left").orderBy(F.col("_at").asc_nulls_first()).drop("_id", "_at")
+    at = settle(mixed(docs, weights, block, SLOTS, id_col, source_col).groupBy(F.col(id_col).alias("_id")).agg(F.min("position").alias("_at")), "order")
+    return docs.join(small(at, at.count()), F.col(id_col) == F.col("_id"), "left").orderBy(F.col("_at").asc_nulls_first()).drop("_id", "_at")
