@@ -186,8 +186,8 @@ def prefix_length(size, threshold: tuple[int, int]):
 def _lines(classes, threshold: tuple[int, int], min_words: int):
     """(doc, text) -> compared lines, with set hash, size, sketches and rarest words.
 
-    A set that this task has met already comes without words: its first line
-    stands for it.
+    A set that this task has met already comes without words: the line it met
+    first carries them for all, and may be later than others of the set.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -356,7 +356,11 @@ def repeated_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     heads = settle(copies.groupBy("same", "size").agg(F.min(F.struct("doc", "line")).alias("head")), "heads")
     exact = lines.select("doc", "line", "same", "size").join(small(heads, heads.count()), ["same", "size"]).where(F.struct("doc", "line") > F.col("head")).select("doc", "line")
 
-    postings = lines.where("first").select(F.posexplode("prefix").alias("place", "word"), "doc", "line", "size", "counted", "odd")
+    # each set is posted once, under its head, whatever order tasks read documents in
+    first = lines.where("first").join(small(heads, heads.count()), ["same", "size"], "left")
+    once = first.where("head is not null").dropDuplicates(["same", "size"]).withColumns({"doc": F.col("head.doc"), "line": F.col("head.line")})
+    posted = first.where("head is null").unionByName(once)
+    postings = posted.select(F.posexplode("prefix").alias("place", "word"), "doc", "line", "size", "counted", "odd")
 
     def candidates(rows: DataFrame, most: int | None) -> DataFrame:
         rows = rows.select("word", "doc", "line", "size", "place", "counted", "odd", "probe")

@@ -2,7 +2,7 @@
 
 import random
 
-from spangraph.llm import shingle_near_dedup
+from spangraph.llm import line_dedup, shingle_near_dedup
 
 
 def test_near_duplicates_of_the_pipeline_match_brute_force(spark):
@@ -45,3 +45,10 @@ def test_near_duplicates_of_the_pipeline_match_brute_force(spark):
     got = sorted((r.doc_id for r in corpus_pipeline.near_duplicates(spark, docs, "").collect()), key=str)
     assert got == sorted([k for k in root if root[k] == k] + [None], key=str)
     assert shingle_near_dedup.keep_one(docs.limit(0)).count() == 0
+
+
+def test_line_dedup_of_documents_out_of_order(spark):
+    a, b = "one two three four five six seven eight nine", "one two three four five six seven eight ten"
+    docs = [(50, a), (10, a), (30, b), (70, "k l m n o p q r s t"), (60, "k l m n o p q r s u"), (55, "k l m n o p q r s u")]
+    frame = spark.createDataFrame(docs, "doc_id long, text string").coalesce(1)
+    assert {tuple(r) for r in line_dedup.repeated_lines(frame).collect()} == {(30, 0), (50, 0), (60, 0), (70, 0)}
