@@ -3,7 +3,9 @@
 A line is the set of its words (ASCII letters lower-cased, divided by ASCII
 white space). A line goes if an earlier one (by document id, then line number),
 kept or not, has Jaccard similarity of at least ``THRESHOLD``; of two equal sets
-the later goes. Lines of fewer than ``MIN_WORDS`` distinct words are left alone.
+the later goes. ``dedup_lines`` compares every line that has a word; only blank
+lines are left alone. (``repeated_lines`` by default starts at ``MIN_WORDS``
+distinct words.)
 
 Words are ordered by rarity, then by hash. A set meets another above the
 threshold only if their rarest words (the prefix) share one; at the first word
@@ -36,8 +38,8 @@ from spangraph.llm.common import settle, ship, small
 
 #: Least Jaccard similarity, as a fraction.
 THRESHOLD = (4, 5)
-#: Fewest distinct words of a line that is compared.
-MIN_WORDS = 5
+#: Fewest distinct words of a line that ``repeated_lines`` compares by default, and ``dedup_lines``.
+MIN_WORDS, ANY_WORDS = 5, 1
 RARITY_BUCKETS = 1 << 21
 #: Buckets whose counts travel together.
 _TALLY = 1 << 11
@@ -227,7 +229,8 @@ def _lines(classes, threshold: tuple[int, int], min_words: int):
                     fresh &= np.fromiter((x not in met for x in same.tolist()), bool, len(same))
                     if len(met) < 300_000:
                         met.update(same[fresh].tolist())
-                    length = np.where(fresh, prefix_length(size, threshold), 0)
+                    # a set too small to be similar to any but its equals needs no postings
+                    length = np.where(fresh & (size * (threshold[1] - threshold[0]) >= threshold[0]), prefix_length(size, threshold), 0)
                     within = np.arange(len(own)) - begin[own] < length[own]
                     lists = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(length)]), pa.int32()), pa.array(key[within].view(np.int64)))
                     yield pa.RecordBatch.from_pydict({
@@ -392,7 +395,7 @@ def repeated_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     return exact.unionByName(near).distinct()
 
 
-def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", threshold: tuple[int, int] = THRESHOLD, min_words: int = MIN_WORDS) -> DataFrame:
+def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", threshold: tuple[int, int] = THRESHOLD, min_words: int = ANY_WORDS) -> DataFrame:
     """``docs`` with repeated lines taken out of the text, and n_lines, n_removed.
 
     All rows stay; a text of which no line is left is empty. Null texts stay null

@@ -52,3 +52,10 @@ def test_line_dedup_of_documents_out_of_order(spark):
     docs = [(50, a), (10, a), (30, b), (70, "k l m n o p q r s t"), (60, "k l m n o p q r s u"), (55, "k l m n o p q r s u")]
     frame = spark.createDataFrame(docs, "doc_id long, text string").coalesce(1)
     assert {tuple(r) for r in line_dedup.repeated_lines(frame).collect()} == {(30, 0), (50, 0), (60, 0), (70, 0)}
+
+
+def test_line_dedup_of_short_lines(spark):
+    docs = [(1, "All rights reserved.\n\n日本語の行\na b c d"), (2, "x\nall rights  reserved.\n\n日本語の行"), (3, "a b c d e\n\nx\na b c"), (4, " \nd c b\na b c d d")]
+    done = {r.doc_id: (r.text, r.n_removed) for r in line_dedup.dedup_lines(spark.createDataFrame(docs, "doc_id long, text string").coalesce(1)).collect()}
+    # four words of five are similar, three of four are not
+    assert done == {1: (docs[0][1], 0), 2: ("x\n", 2), 3: ("\na b c", 2), 4: (" \nd c b", 1)}
