@@ -21,14 +21,18 @@ from collections.abc import Iterator
 import numpy as np
 import pandas as pd
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from spangraph.llm.common import settle, ship
+from spangraph.llm.common import settle, ship, small
 from spangraph.llm.tokens import encoder
 
 #: Pieces that are packed together.
 GROUP = 1 << 14
+#: Columns that say where a document stands: number of the file, and row in it.
+PLACE = ("place_file", "place_row")
+#: Rows of a file whose pieces go into the same group.
+TOGETHER = 512
 #: Text pieces whose ids a worker remembers.
 PIECES_KNOWN = 500_000
 
@@ -127,16 +131,21 @@ def pieces(docs: DataFrame, vocabulary: str, end_id: int, size: int, id_col: str
         encode = encoder(vocabulary, PIECES_KNOWN).encode
         for batch in (whole.slice(k, 500) for whole in batches for k in range(0, len(whole), 500)):
             rows: list[tuple] = []
-            for doc_id, got in zip(batch.column(0).to_pylist(), encode(batch.column(1).to_pylist())):
+            source: list[int] = []
+            for at_row, (doc_id, got) in enumerate(zip(batch.column(0).to_pylist(), encode(batch.column(1).to_pylist()))):
                 ids = got + final
                 for k, at in enumerate(range(0, len(ids), 4 * size)):
                     part = ids[at : at + 4 * size]
                     rows.append((doc_id, k, at // 4, len(part) // 4, zlib.crc32(part)))
+                    source.append(at_row)
             columns = list(zip(*rows)) or [[]] * 5
-            yield pa.RecordBatch.from_arrays([pa.array(columns[0], pa.int64()), pa.array(columns[1], pa.int32()), *(pa.array(c, pa.int64()) for c in columns[2:])], ["id", "piece", "start", "length", "ids_crc32"])
+            places = [batch.column(k).take(pa.array(source, pa.int64())) for k in range(2, batch.num_columns)]
+            yield pa.RecordBatch.from_arrays([pa.array(columns[0], pa.int64()), pa.array(columns[1], pa.int32()), *(pa.array(c, pa.int64()) for c in columns[2:]), *places], ["id", "piece", "start", "length", "ids_crc32", *PLACE[: len(places)]])
 
-    rows = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text"))
-    return rows.mapInArrow(run, "id long, piece int, start long, length long, ids_crc32 long").withColumnRenamed("id", id_col)
+    places = [F.col(c).cast("long").alias(c) for c in PLACE if c in docs.columns]
+    rows = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text"), *places)
+    schema = "id long, piece int, start long, length long, ids_crc32 long" + (", place_file long, place_row long" if places else "")
+    return rows.mapInArrow(run, schema).withColumnRenamed("id", id_col)
 
 
 def packed(docs: DataFrame, vocabulary: str, end_id: int = 1, size: int = 4096, group: int = GROUP, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -167,3 +176,38 @@ def packed(docs: DataFrame, vocabulary: str, end_id: int = 1, size: int = 4096,
     dealt = loose.withColumn("group", F.pmod(F.xxhash64("row"), F.lit(groups)))
     together = dealt.groupBy("group").applyInPandas(run, schema)
     return together.unionByName(whole).drop("row")
+
+
+def with_places(docs: DataFrame) -> DataFrame:
+    """``docs``, as read from files that were written in order, with ``PLACE``."""
+    number = F.regexp_extract(F.col("_metadata.file_name"), r"^part-(\d+)", 1).cast("long")
+    return docs.withColumns({PLACE[0]: number, PLACE[1]: F.col("_metadata.row_index")})
+
+
+def packed_in_order(docs: DataFrame, vocabulary: str, end_id: int = 1, size: int = 4096, group: int = GROUP, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """Like ``packed``, but sequences follow the order of ``PLACE``.
+
+    About ``group`` neighbouring pieces are packed together; sequences are
+    numbered group by group, and in a group by the mean place of their pieces.
+    """
+    ship(docs.sparkSession)
+    cut = settle(pieces(docs, vocabulary, end_id, size, id_col, text_col), "pieces").withColumn("part", F.floor(F.col("place_row") / TOGETHER).cast("long"))
+    counts = cut.groupBy("place_file", "part").agg(F.count("*").alias("n"))
+    before = Window.orderBy("place_file", "part").rowsBetween(Window.unboundedPreceding, -1)  # a row per TOGETHER documents
+    at = counts.select("place_file", "part", F.floor(F.coalesce(F.sum("n").over(before), F.lit(0)) / group).cast("long").alias("group"))
+    at = settle(at, "groups")
+    dealt = cut.join(small(at, at.count()), ["place_file", "part"]).drop("part")
+
+    def run(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
+        rows = rows.sort_values([*PLACE, "piece", "start", id_col], ignore_index=True)
+        lengths = rows["length"].tolist()
+        sequence, offset = np.zeros(len(rows), np.int64), np.zeros(len(rows), np.int64)
+        bins = [sorted(b) for b in pack(lengths, size)]
+        for number, members in enumerate(sorted(bins, key=lambda b: (sum(b) / len(b), b))):
+            at = 0
+            for i in members:
+                sequence[i], offset[i] = key[0] * (1 << 32) + number, at
+                at += lengths[i]
+        return rows.drop(columns=["group", *PLACE]).assign(sequence_id=sequence, offset=offset)
+
+    return dealt.groupBy("group").applyInPandas(run, f"`{id_col}` long, piece int, start long, length long, ids_crc32 long, sequence_id long, offset long")

@@ -2,7 +2,8 @@
 
 import random
 
-from spangraph.llm import line_dedup, shingle_near_dedup
+from spangraph.llm import best_fit_packing, line_dedup, shingle_near_dedup
+from spangraph.llm.queries import vocabulary
 
 
 def test_near_duplicates_of_the_pipeline_match_brute_force(spark):
@@ -59,3 +60,22 @@ def test_line_dedup_of_short_lines(spark):
     done = {r.doc_id: (r.text, r.n_removed) for r in line_dedup.dedup_lines(spark.createDataFrame(docs, "doc_id long, text string").coalesce(1)).collect()}
     # four words of five are similar, three of four are not
     assert done == {1: (docs[0][1], 0), 2: ("x\n", 2), 3: ("\na b c", 2), 4: (" \nd c b", 1)}
+
+
+def test_sequences_follow_the_mix(spark, tmp_path):
+    import corpus_pipeline
+
+    rows = [(k, "some words to pack " * (1 + k % 3), "b" if k % 4 == 0 else "a", 0) for k in range(1200)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, source string, n_chars long")
+    spark.conf.set("spark.sql.adaptive.coalescePartitions.enabled", "false")
+    corpus_pipeline.mixing(spark, docs, "").write.parquet(f"{tmp_path}/mix")
+    spark.conf.unset("spark.sql.adaptive.coalescePartitions.enabled")
+    read = spark.read.parquet(f"{tmp_path}/mix")
+    assert len(read.inputFiles()) > 1
+    got = best_fit_packing.packed_in_order(best_fit_packing.with_places(read), vocabulary("word_bpe_49k.json"), size=256, group=64).collect()
+    assert sorted(r.doc_id for r in got) == list(range(1200))
+    got.sort(key=lambda r: (r.sequence_id, r.offset))
+    # square roots of 900 and 300: b weighs 0.366 until it runs out, and holds 0.25 of the rows
+    for n in (200, 400, 600):
+        assert abs(sum(r.doc_id % 4 == 0 for r in got[:n]) / n - 0.366) < 0.06
+    assert sorted(r.doc_id for r in corpus_pipeline.packing(spark, read, "").collect()) == list(range(1200))
