@@ -7,19 +7,22 @@ table in the folder the cluster names in ``spark.checkpoint.dir``.
 from __future__ import annotations
 
 import io
+import re
 import tempfile
 import uuid
 import zipfile
 from pathlib import Path
 
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 #: Width of an id bucket. A bucket holds at most this many distinct ids, so a
 #: window over one bucket is bounded whatever the table's size.
 ID_BUCKET = 512
-#: Narrow rows that may be broadcast, once counted; beyond, the join is shuffled.
-BROADCAST_ROWS = 2_000_000
+#: Bytes of rows that may be broadcast, once counted; beyond, the join is shuffled.
+BROADCAST_BYTES = 32 << 20
+#: Parts of a running total that one window adds up.
+PARTS = 1024
 #: Rows of an Arrow batch of texts.
 BATCH_ROWS = 2000
 
@@ -50,14 +53,16 @@ def ship(spark: SparkSession) -> None:
 def shared_dir(spark: SparkSession) -> str:
     """The folder all executors share, as the session names it.
 
-    Only where ``spark.checkpoint.dir`` is unset (single-machine tests) is a
-    temporary folder made, once per session.
+    Only where ``spark.checkpoint.dir`` is unset on a single machine (tests) is a
+    temporary folder made, once per session; on a cluster that is an error.
     """
     named = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
     if named:
         return named.rstrip("/")
     own = getattr(spark.sparkContext, "_spangraph_shared", None)
     if own is None:
+        if re.fullmatch(r"local(\[.*\])?", spark.sparkContext.master) is None:
+            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
         own = "file://" + tempfile.mkdtemp(prefix="spangraph-")
         spark.sparkContext._spangraph_shared = own
     return own
@@ -91,9 +96,42 @@ def discard(df: DataFrame) -> None:
             path.getFileSystem(conf).delete(path, True)
 
 
-def small(df: DataFrame, rows: int, most: int = BROADCAST_ROWS) -> DataFrame:
-    """``df``, of so many counted rows, with a broadcast hint if they are few enough."""
-    return F.broadcast(df) if rows <= most else df
+def small(df: DataFrame, rows: int, most: int = BROADCAST_BYTES) -> DataFrame:
+    """``df``, of so many counted rows, with a broadcast hint if they are few bytes.
+
+    A row counts 16 bytes and 16 a column. Of a column of arrays, ``rows`` has to
+    count the elements.
+    """
+    return F.broadcast(df) if rows * 16 * (1 + len(df.columns)) <= most else df
+
+
+def unused(name: str, *frames: DataFrame) -> str:
+    """``name``, with underscores before it until no frame has such a column."""
+    taken = {c.lower() for df in frames for c in df.columns}
+    while name.lower() in taken:
+        name = "_" + name
+    return name
+
+
+def ranked(rows: DataFrame, group: list[str], order: list[str], name: str) -> DataFrame:
+    """``rows``, settled, with column ``name``: the rank from 0 within ``group``.
+
+    Rows are dealt by ranges, so no task holds a group, whatever its size and
+    however ids are spread. A range has its own ranks, and starts where the counts
+    of the ranges before it end; these counts, at most one for each range and one
+    for each group, are all that is gathered. Ties keep the order of reading.
+    """
+    part, tie, inside, before = (unused(x, rows) for x in ("part", "tie", "inside", "before"))
+    dealt = rows.withColumn(tie, F.monotonically_increasing_id()).repartitionByRange(*group, *order, tie)
+    dealt = settle(dealt.withColumn(part, F.spark_partition_id()), "ranges")
+    counts = dealt.groupBy(*group, part).agg(F.count("*").alias(before))
+    earlier = Window.partitionBy(*group).orderBy(part).rowsBetween(Window.unboundedPreceding, -1)
+    starts = counts.select(*(F.col(g).alias(f"{before}_{g}") for g in group), F.col(part).alias(f"{before}_part"), F.coalesce(F.sum(before).over(earlier), F.lit(0)).alias(before))
+    on = F.col(part) == F.col(f"{before}_part")
+    for g in group:
+        on = on & F.col(g).eqNullSafe(F.col(f"{before}_{g}"))
+    numbered = dealt.withColumn(inside, F.row_number().over(Window.partitionBy(part, *group).orderBy(*order, tie)) - 1)
+    return numbered.join(F.broadcast(starts), on).select(*rows.columns, (F.col(before) + F.col(inside)).cast("long").alias(name))
 
 
 def id_bucket(col: str, width: int = ID_BUCKET) -> Column:

@@ -52,9 +52,10 @@ class PieceEncoder:
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.tokenizer.encode_special_tokens = True  # their strings in a text are ordinary text
         with open(path) as file:
             said = json.load(file)
+        #: Strings that the tokenizer takes out of a text before it cuts: such texts are encoded whole.
+        self.added = tuple(x["content"] for x in said.get("added_tokens") or ())
         pre = said.get("pre_tokenizer") or {}
         if pre.get("type") == "ByteLevel" and pre.get("use_regex") and not pre.get("add_prefix_space") and not said.get("normalizer"):
             self.kind = "bytes"
@@ -62,6 +63,8 @@ class PieceEncoder:
             self.kind = "words"
         else:
             self.kind = "whole"
+        if any(x.get("normalized") for x in said.get("added_tokens") or ()):
+            self.kind = "whole"  # they match what a text becomes, not what it is
         self.memory = memory
         self.known: dict[str, bytes] = {}
         self.first: dict[str, bytes] = {}
@@ -123,7 +126,20 @@ class PieceEncoder:
     def encode(self, texts: list[str | None], at_once: int = 256) -> list[bytes]:
         """Ids of each text, null read as empty."""
         way = {"bytes": self._encode_bytes, "words": self._encode_words, "whole": lambda some: self.encode_whole([x or "" for x in some])}[self.kind]
-        return [ids for k in range(0, len(texts), at_once) for ids in way(texts[k : k + at_once])]
+        return [ids for k in range(0, len(texts), at_once) for ids in self._apart(texts[k : k + at_once], way)]
+
+    def _apart(self, texts: list[str | None], way) -> list[bytes]:
+        """Encode one way, but texts with an added token by the library."""
+        odd = [k for k, text in enumerate(texts) if text and any(x in text for x in self.added)]
+        if not odd:
+            return way(texts)
+        plain = list(texts)
+        for k in odd:
+            plain[k] = ""
+        out = way(plain)
+        for k in odd:
+            out[k] = self.encode_whole([texts[k]])[0]
+        return out
 
 
 _encoders: dict[str, PieceEncoder] = {}
