@@ -315,13 +315,13 @@ def register(spark: SparkSession) -> None:
 
 
 def revisits(pages: DataFrame, least: int = REVISIT_BYTES) -> DataFrame:
-    """(page_id, refers_to) of each row whose payload, of ``least`` bytes or more, is held by a larger page_id.
+    """(page_id, digest, size, refers_to) of each payload, of ``least`` bytes or more, that a larger page_id holds too.
 
-    ``pages`` has page_id, digest and size.
+    ``pages`` has page_id, digest and size; rows that share an id may hold several payloads.
     """
     large = pages.where((F.col("size") >= least) & F.col("page_id").isNotNull()).select("page_id", "digest", "size")
     held = large.groupBy("digest", "size").agg(F.max("page_id").alias("refers_to"), F.count("*").alias("n")).where("n > 1")
-    return large.join(held.drop("n"), ["digest", "size"]).where("page_id <> refers_to").select("page_id", "refers_to").distinct()
+    return large.join(held.drop("n"), ["digest", "size"]).where("page_id <> refers_to").select("page_id", "digest", "size", "refers_to").distinct()
 
 
 def write_pages(pages: DataFrame, folder: str, id_col: str = "page_id", url_col: str = "url", html_col: str = "html") -> None:
@@ -337,7 +337,7 @@ def write_pages(pages: DataFrame, folder: str, id_col: str = "page_id", url_col:
     rows = pages.select(F.col(id_col).cast("long").alias("page_id"), F.col(url_col).cast("string").alias("target_uri"), html.alias("payload"))
     rows = rows.withColumns({"digest": F.sha1("payload"), "size": F.octet_length("payload").cast("long")})
     seen = settle(revisits(rows), "revisits")
-    out = rows.join(seen, "page_id", "left")
+    out = rows.join(seen, ["page_id", "digest", "size"], "left")
     urn = lambda c: F.concat(F.lit("urn:page:"), F.coalesce(F.col(c).cast("string"), F.lit("")))
     again = F.col("refers_to").isNotNull()
     out.select(
