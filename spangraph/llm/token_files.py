@@ -26,7 +26,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from spangraph.llm import files
-from spangraph.llm.common import fresh_path, settle, ship
+from spangraph.llm.common import PARTS, fresh_path, settle, ship
 from spangraph.llm.tokens import as_ids, encoder
 
 MAGIC = b"DACTOK01"
@@ -34,6 +34,8 @@ CHUNK_BITS = 8
 RANK_STEP = 512
 #: A file is closed once it has so many tokens.
 FILE_TOKENS = 1 << 22
+#: Most tasks that read files back.
+READ_TASKS = 20_000
 
 
 def pack_levels(ids: np.ndarray) -> list[tuple[np.ndarray, np.ndarray, np.ndarray]]:
@@ -178,8 +180,13 @@ def write(docs: DataFrame, vocabulary: str, end_id: int, folder: str | None = No
     rows = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text"))
     dealt = rows.repartitionByRange("id").sortWithinPartitions("id")
     made = settle(dealt.mapInArrow(run, "uri string, part long, number long, documents long, tokens long"), "token-manifest")
-    before = Window.orderBy("part", "number").rowsBetween(Window.unboundedPreceding, -1)
-    return made.withColumn("base", F.coalesce(F.sum("tokens").over(before), F.lit(0)))
+    # a task's files hold what the tasks before it end with, and these go by the PARTS
+    run_of = F.floor(F.col("part") / PARTS)
+    up_to = lambda order, *by: Window.partitionBy(*by).orderBy(*order).rowsBetween(Window.unboundedPreceding, -1)
+    runs = made.groupBy(run_of.alias("run")).agg(F.sum("tokens").alias("n"))
+    runs = runs.select("run", F.coalesce(F.sum("n").over(up_to(["run"])), F.lit(0)).alias("ahead"))
+    inside = made.withColumn("run", run_of).withColumn("base", F.coalesce(F.sum("tokens").over(up_to(["part", "number"], "run")), F.lit(0)))
+    return settle(inside.join(runs, "run").select(*made.columns, (F.col("base") + F.col("ahead")).cast("long").alias("base")), "token-files")
 
 
 def read(manifest: DataFrame, id_col: str = "doc_id") -> DataFrame:
@@ -194,7 +201,8 @@ def read(manifest: DataFrame, id_col: str = "doc_id") -> DataFrame:
                 crcs = [zlib.crc32(ids[a:b].tobytes()) for a, b in zip(starts[:-1].tolist(), starts[1:].tolist())]
                 yield pa.RecordBatch.from_pydict({"id": pa.array(named, pa.int64()), "start": pa.array(starts[:-1] + base, pa.int64()), "n_tokens": pa.array(np.diff(starts), pa.int64()), "ids_crc32": pa.array(crcs, pa.int64())})
 
-    spread = manifest.select("uri", "base").repartition("uri")
+    # the table of files is small, so Spark would leave it to one task, which then decodes them all
+    spread = manifest.select("uri", "base").repartition(min(READ_TASKS, max(1, manifest.count())))
     return spread.mapInArrow(run, "id long, start long, n_tokens long, ids_crc32 long").withColumnRenamed("id", id_col)
 
 
