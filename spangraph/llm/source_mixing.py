@@ -7,9 +7,9 @@ slot ceil((j + 1) / w). Of the released blocks, the one due first takes the slot
 that sum to one, every block meets its window, so after any number of slots a
 source has less than one block more or less than its share.
 
-Weights are whole numbers out of ``SLOTS``, so the schedule repeats every
-``SLOTS`` slots. One period is worked out on the driver from the weights alone;
-it has ``SLOTS`` rows, whatever the data. Placing the documents is DataFrame
+Weights are whole numbers out of a period of ``SLOTS`` slots, or more where the
+least weight needs more, so the schedule repeats. One period is worked out on the
+driver from the weights alone; its length has nothing to do with the data. Placing the documents is DataFrame
 work: their rank within a source gives the block, the block gives the slot, and
 the rank among the slots that are filled gives the position. When a source runs
 out, its slots close up, and the others go on in their proportions.
@@ -23,15 +23,16 @@ from __future__ import annotations
 from fractions import Fraction
 from math import ceil, floor
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from spangraph.llm.common import ID_BUCKET, id_bucket, settle, small
+from spangraph.llm.common import ranked, settle, small, unused
 
 #: Documents of a block.
 BLOCK = 16
-#: Slots of a period.
-SLOTS = 4096
+#: Fewest and most slots of a period, and most sources.
+SLOTS, MOST_SLOTS = 4096, 1 << 20
+MOST_SOURCES = 1 << 16
 #: The name that stands for a null source.
 NO_SOURCE = ""
 
@@ -63,6 +64,20 @@ def whole_weights(weights: dict[str, float], slots: int = SLOTS) -> dict[str, in
     return out
 
 
+def period_slots(weights: dict[str, float]) -> int:
+    """Slots of a period in which the least weight still has 16 or more: a power of two.
+
+    Rounding then changes no weight by over a thirty-second of it. Weights too
+    uneven for ``MOST_SLOTS`` are an error, not a silent change of the targets.
+    """
+    if not weights or min(weights.values()) <= 0:
+        return SLOTS
+    need = ceil(16 * sum(map(Fraction, weights.values())) / Fraction(min(weights.values())))
+    if need > MOST_SLOTS:
+        raise ValueError(f"the least weight needs a period of {need} slots; at most {MOST_SLOTS} are worked out")
+    return max(SLOTS, 1 << (need - 1).bit_length())
+
+
 def schedule(weights: dict[str, int]) -> list[tuple[str, int]]:
     """(source, block of the period) for each slot of one period, earliest deadline first."""
     slots = sum(weights.values())
@@ -97,10 +112,10 @@ def tempered(sizes: dict[str, int], power: float = 0.5) -> dict[str, float]:
 
 
 def source_sizes(docs: DataFrame, source_col: str = "source") -> dict[str, int]:
-    """Documents of each source. There are at most ``SLOTS`` sources, or it is an error."""
-    rows = docs.groupBy(F.coalesce(F.col(source_col).cast("string"), F.lit(NO_SOURCE)).alias("s")).count().limit(SLOTS + 1).collect()
-    if len(rows) > SLOTS:
-        raise ValueError(f"more than {SLOTS} sources")
+    """Documents of each source. There are at most ``MOST_SOURCES`` sources, or it is an error."""
+    rows = docs.groupBy(F.coalesce(F.col(source_col).cast("string"), F.lit(NO_SOURCE)).alias("s")).count().limit(MOST_SOURCES + 1).collect()
+    if len(rows) > MOST_SOURCES:
+        raise ValueError(f"more than {MOST_SOURCES} sources")
     return {r["s"]: r["count"] for r in rows}
 
 
@@ -113,23 +128,7 @@ def repeats(sizes: dict[str, int], weights: dict[str, int]) -> dict[str, Fractio
     return {s: length * weights[s] / slots / n for s, n in sizes.items()}
 
 
-def _ranked(rows: DataFrame, group: list[str], bucket: str, order: list[str], name: str) -> DataFrame:
-    """Adds the rank from 0 within ``group``, by counts of buckets and ranks inside them.
-
-    A bucket is bounded, so no window holds a large group; the window over the
-    bucket counts has one row a bucket.
-    """
-    counts = rows.groupBy(*group, bucket).agg(F.count("*").alias("_n"))
-    before = Window.partitionBy(*group).orderBy(bucket).rowsBetween(Window.unboundedPreceding, -1)
-    offsets = counts.select(*[F.col(g).alias(f"_{g}") for g in group], F.col(bucket).alias("_b"), F.coalesce(F.sum("_n").over(before), F.lit(0)).alias("_before"))
-    inside = rows.withColumn("_in", F.row_number().over(Window.partitionBy(*group, bucket).orderBy(*order)) - 1)
-    on = (F.col(bucket) == F.col("_b"))
-    for g in group:
-        on = on & (F.col(g) == F.col(f"_{g}"))
-    return inside.join(offsets, on).withColumn(name, (F.col("_before") + F.col("_in")).cast("long")).drop("_in", "_before", "_b", *[f"_{g}" for g in group])
-
-
-def mixed(docs: DataFrame, weights: dict[str, float] | None = None, block: int = BLOCK, slots: int = SLOTS, id_col: str = "doc_id", source_col: str = "source") -> DataFrame:
+def mixed(docs: DataFrame, weights: dict[str, float] | None = None, block: int = BLOCK, slots: int | None = None, id_col: str = "doc_id", source_col: str = "source") -> DataFrame:
     """(id, source, block, slot, position) of every document.
 
     Without ``weights``, each source weighs the square root of its size. Sources
@@ -144,19 +143,18 @@ def mixed(docs: DataFrame, weights: dict[str, float] | None = None, block: int =
     given = tempered(sizes) if weights is None else weights
     if missing := set(sizes) - set(given):
         raise ValueError(f"no weight for sources {sorted(missing)[:5]}")
-    shares = whole_weights({s: given[s] for s in sizes}, slots)
+    given = {s: given[s] for s in sizes}
+    slots = slots or period_slots(given)
+    shares = whole_weights(given, slots)
     plan = schedule(shares)
     period = spark.createDataFrame([(s, k, at, shares[s]) for at, (s, k) in enumerate(plan)], "plan_source string, turn long, at long, share long")
-    rows = rows.withColumn("bucket", F.coalesce(id_bucket("id"), F.lit(-(1 << 62))))
-    ranked = _ranked(rows, ["source"], "bucket", ["id"], "rank")
-    blocks = ranked.withColumn("block", F.floor(F.col("rank") / block).cast("long"))
+    blocks = ranked(rows, ["source"], ["id"], "rank").withColumn("block", F.floor(F.col("rank") / block).cast("long"))
     each = spark.createDataFrame([(s, n) for s, n in shares.items()], "share_source string, own long")
     blocks = blocks.join(F.broadcast(each), F.col("source") == F.col("share_source")).drop("share_source")
     blocks = blocks.withColumns({"turn": F.pmod("block", "own"), "cycle": F.floor(F.col("block") / F.col("own")).cast("long")})
     placed = blocks.join(F.broadcast(period), (F.col("source") == F.col("plan_source")) & (blocks["turn"] == period["turn"]))
     placed = placed.select("id", "source", "rank", "block", (F.col("cycle") * slots + F.col("at")).alias("slot"))
-    placed = settle(placed.withColumn("slots", F.floor(F.col("slot") / max(1, ID_BUCKET // block)).cast("long")).withColumn("all", F.lit(0)), "slots")
-    out = _ranked(placed, ["all"], "slots", ["slot", "rank"], "position")
+    out = ranked(placed, [], ["slot", "rank"], "position")
     return out.select(F.col("id").alias(id_col), "source", "block", "slot", "position")
 
 
@@ -165,5 +163,6 @@ def in_mixed_order(docs: DataFrame, weights: dict[str, float] | None = None, blo
 
     Rows that share an id take the least position of that id; null ids come first.
     """
-    at = settle(mixed(docs, weights, block, SLOTS, id_col, source_col).groupBy(F.col(id_col).alias("_id")).agg(F.min("position").alias("_at")), "order")
-    return docs.join(small(at, at.count()), F.col(id_col) == F.col("_id"), "left").orderBy(F.col("_at").asc_nulls_first()).drop("_id", "_at")
+    key, place = unused("key", docs), unused("place", docs)
+    at = settle(mixed(docs, weights, block, None, id_col, source_col).groupBy(F.col(id_col).alias(key)).agg(F.min("position").alias(place)), "order")
+    return docs.join(small(at, at.count()), F.col(id_col).cast("long") == F.col(key), "left").orderBy(F.col(place).asc_nulls_first()).drop(key, place)
