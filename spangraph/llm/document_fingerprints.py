@@ -14,10 +14,12 @@ than a Spark string can.
 
 from __future__ import annotations
 
+from itertools import combinations
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from spangraph.llm.common import id_bucket, whole_text
+from spangraph.llm.common import id_bucket, settle, small, whole_text
 
 #: Largest weight of a term.
 MAX_WEIGHT = 15
@@ -89,41 +91,80 @@ def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
 
 
 def block_keys(col: str, radius: int) -> Column:
-    """Keys of the permuted block tables for a Hamming radius.
+    """Keys of the permuted block tables for a Hamming radius, one whole block each.
 
     The bits are cut into ``radius + 1`` blocks. Two fingerprints within the
     radius differ in at most ``radius`` blocks, so one block at least is equal:
     each table is keyed by its block, with the table's number in front.
     """
-    n = radius + 1
-    edges = [i * BITS // n for i in range(n + 1)]
-    return F.array(
-        *(
-            F.struct(
-                F.lit(i).alias("table"),
-                (F.col(col) if hi - lo == BITS else F.shiftrightunsigned(col, lo).bitwiseAND(F.lit((1 << (hi - lo)) - 1))).cast("long").alias("block"),
-            )
-            for i, (lo, hi) in enumerate(zip(edges, edges[1:]))
-        )
-    )
+    return permuted_keys(col, radius, radius + 1)
+
+
+def permuted_keys(col: str, radius: int, blocks: int) -> Column:
+    """Array of structs (table, block): the equal bits that each permuted table sorts by.
+
+    Of ``blocks`` blocks, two fingerprints within the radius agree in all but
+    ``radius``; so there is a table for each choice of the others, keyed by the
+    bits of its choice. More blocks make more tables, but longer keys, under
+    which far fewer fingerprints meet.
+    """
+    edges = [i * BITS // blocks for i in range(blocks + 1)]
+    tables = []
+    for number, choice in enumerate(combinations(range(blocks), blocks - radius)):
+        mask = sum(((1 << edges[k + 1]) - (1 << edges[k])) for k in choice)
+        signed = mask - (1 << BITS) if mask >> (BITS - 1) else mask
+        tables.append(F.struct(F.lit(number).alias("table"), F.col(col).bitwiseAND(F.lit(signed).cast("long")).alias("block")))
+    return F.array(*tables)
 
 
-def within_radius(queries: DataFrame, corpus: DataFrame, radius: int = 3) -> DataFrame:
+def within_radius(queries: DataFrame, corpus: DataFrame, radius: int = 3, blocks: int | None = None) -> DataFrame:
     """All (query_fingerprint, fingerprint, distance) at most ``radius`` bits apart.
 
     Both inputs have column ``fingerprint``. Fingerprints are made distinct
     first, so copies never multiply; a pair is reported from the lowest table in
     which it meets, so none is reported twice. Null fingerprints match nothing.
+    With twice as many ``blocks`` as the radius, as by default, keys have 32 bits.
     """
     if not 0 <= radius < BITS:
         raise ValueError("radius must be from 0 to 63")
-    tables = lambda df, name: df.select(F.col("fingerprint").alias(name)).where(F.col(name).isNotNull()).distinct().select(name, F.explode(block_keys(name, radius)).alias("at")).select(name, "at.table", "at.block")
+    blocks = blocks or (2 * radius if 2 <= radius <= 4 else radius + 1)
+    keys = lambda name: permuted_keys(name, radius, blocks)
+    tables = lambda df, name: df.select(F.col("fingerprint").alias(name)).where(F.col(name).isNotNull()).distinct().select(name, F.explode(keys(name)).alias("at")).select(name, "at.table", "at.block")
     met = tables(queries, "query_fingerprint").join(tables(corpus, "fingerprint"), ["table", "block"])
     met = met.withColumn("distance", F.bit_count(F.col("query_fingerprint").bitwiseXOR(F.col("fingerprint")))).where(F.col("distance") <= radius)
-    first = F.array_min(F.filter(F.zip_with(block_keys("query_fingerprint", radius), block_keys("fingerprint", radius), lambda a, b: F.when(a["block"] == b["block"], a["table"])), lambda x: x.isNotNull()))
+    first = F.array_min(F.filter(F.zip_with(keys("query_fingerprint"), keys("fingerprint"), lambda a, b: F.when(a["block"] == b["block"], a["table"])), lambda x: x.isNotNull()))
     return met.where(F.col("table") == first).select("query_fingerprint", "fingerprint", "distance")
 
 
+def neighbours_within(docs: DataFrame, radius: int = 3, one_in: int = 20, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """(id, fingerprint, n_within, nearest_other) of each document whose id is divisible by ``one_in``.
+
+    ``n_within`` counts the documents, itself included, whose fingerprints are at
+    most ``radius`` bits away, over all of ``docs``; ``nearest_other`` is the
+    least distance of another fingerprint, null if there is none so near. Null
+    ids ask for nothing, but are found. An empty table gives no rows.
+    """
+    prints = settle(fingerprints(docs, id_col, text_col), "prints")
+    counts = prints.groupBy("fingerprint").agg(F.count("*").alias("n"))
+    asked = prints.where(F.col(id_col).isNotNull() & (F.col(id_col) % one_in == 0))
+    near = within_radius(asked, counts, radius).join(counts, "fingerprint")
+    near = near.groupBy(F.col("query_fingerprint").alias("fingerprint")).agg(F.sum("n").alias("n_within"), F.min(F.when(F.col("distance") > 0, F.col("distance"))).cast("int").alias("nearest_other"))
+    return asked.join(near, "fingerprint").select(id_col, as_hex("fingerprint").alias("fingerprint"), "n_within", "nearest_other")
+
+
+def _before(heads: DataFrame) -> DataFrame:
+    """(own, to, head): for each bucket the one before it; the last comes before the first.
+
+    Buckets are dealt by ranges, and of each range only its ends are gathered.
+    """
+    heads = settle(heads.repartitionByRange("bucket").withColumn("part", F.spark_partition_id()), "heads")
+    ends = heads.groupBy("part").agg(F.max("bucket").alias("last"))
+    over = Window.orderBy("part")  # a row per range
+    ends = ends.select("part", F.coalesce(F.lag("last").over(over), F.last("last").over(over.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing))).alias("wrap"))
+    inside = Window.partitionBy("part").orderBy("bucket")
+    return heads.join(F.broadcast(ends), "part").select(F.col("bucket").alias("own"), F.coalesce(F.lag("bucket").over(inside), F.col("wrap")).alias("to"), "head")
+
+
 def edited_fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Fingerprints of each text, of an edited copy, and of the next text.
 
@@ -132,25 +173,23 @@ def edited_fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     first). Returns id, n_chars, edited_sha256, fingerprint, edited_fingerprint,
     near_edited, near_next.
 
-    Null texts are empty texts. Null ids come first, in one bucket. Rows with
-    one id are taken in the order of their texts, and each gives a row. An empty
-    table gives no rows. Other columns are ignored.
+    Null texts are empty texts. Null ids come first, by the hash of their texts.
+    Rows with one id are taken in the order of their texts, and each gives a row.
+    An empty table gives no rows. Other columns are ignored.
 
-    Neighbours are found inside buckets of consecutive ids. The first row of
-    each bucket is added to the bucket before it, marked as a guest, so no
-    window spans the table.
+    Neighbours are found inside buckets of consecutive ids (null ids: of hashes).
+    The first row of each bucket is added to the bucket before it, marked as a
+    guest, so no window spans the table. Which bucket comes before is found by
+    ranges, so ids may be as sparse as they like.
     """
     rows = docs.select(F.col(id_col).cast("long").alias("id"), whole_text(text_col).alias("body"))
-    rows = rows.withColumn("bucket", F.coalesce(id_bucket("id"), F.lit(-(1 << 62)).cast("long")))
-    heads = rows.groupBy("bucket").agg(F.min("id").alias("head_id"))
-    over = Window.orderBy("bucket")
-    heads = heads.select(
-        F.col("bucket").alias("own"), "head_id",
-        F.coalesce(F.lag("bucket").over(over), F.last("bucket").over(over.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing))).alias("to"),
-    )
-    guests = rows.join(heads, (F.col("bucket") == F.col("own")) & F.col("id").eqNullSafe(F.col("head_id")))
-    rows = rows.select("bucket", F.lit(0).alias("guest"), "id", "body").unionByName(guests.select(F.col("to").alias("bucket"), F.lit(1).alias("guest"), "id", "body"))
-    order = Window.partitionBy("bucket").orderBy("guest", "id", "body")
+    rows = rows.withColumn("turn", F.when(F.col("id").isNull(), F.xxhash64("body")))
+    unnamed = F.lit(-(1 << 62)).cast("long") + F.shiftright("turn", 44)
+    rows = rows.withColumn("bucket", F.coalesce(id_bucket("id"), unnamed))
+    heads = _before(rows.groupBy("bucket").agg(F.min(F.struct("id", "turn")).alias("head")))
+    guests = rows.join(small(heads, heads.count()), (F.col("bucket") == F.col("own")) & F.struct("id", "turn").eqNullSafe(F.col("head")))
+    rows = rows.select("bucket", F.lit(0).alias("guest"), "id", "turn", "body").unionByName(guests.select(F.col("to").alias("bucket"), F.lit(1).alias("guest"), "id", "turn", "body"))
+    order = Window.partitionBy("bucket").orderBy("guest", "id", "turn", "body")
     rows = rows.withColumn("n_chars", F.length("body").cast("long"))
     rows = rows.select("*", F.row_number().over(order).alias("place"), F.lead("body", 1, "").over(order).alias("after"))
     cut = F.floor(F.col("n_chars") / 4).cast("int")
