@@ -3,15 +3,21 @@
 A page is cut into blocks at block-level tags. A block is described by its own
 words and link density, those of the blocks before and after it, and what its
 open tags say of it (an article, a menu, a notice...). A decision tree, grown on
-the small labelled table below, says which blocks are main text.
+the small labelled table below, says which blocks are main text. The table has
+pages whose tags and names tell, and pages whose names say nothing; and every page
+of the first kind is learned from a second time with what its tags say left out.
+So the tree goes by the tags where they speak, and else by words and links.
 
 The parse is flat and forgiving: tags need not be closed or nest, the document
-need not end, and scripts, styles and comments are never text.
+need not end, and scripts, styles and comments are never text. It takes time in
+proportion to the page: a block's surroundings are known from its innermost open
+tag, and a missing end is looked for once.
 """
 
 from __future__ import annotations
 
 import html as entities
+import random
 import re
 from collections.abc import Iterator
 from dataclasses import dataclass, field
@@ -27,6 +33,8 @@ from spangraph.llm.common import ship
 BLOCK_TAGS = frozenset("address article aside blockquote body button caption center dd details dialog dir div dl dt fieldset figcaption figure footer form frameset h1 h2 h3 h4 h5 h6 head header hgroup hr html legend li main menu nav ol optgroup option p pre search section select summary table tbody td textarea tfoot th thead title tr ul".split())
 SILENT_TAGS = frozenset("script style noscript template svg math iframe object canvas audio video head title textarea select".split())
 VOID_TAGS = frozenset("area base br col embed hr img input link meta param source track wbr".split())
+#: Elements that end where the next of their kind begins.
+SELF_ENDING = frozenset("p li dt dd tr td th option".split())
 #: Elements that hold what isn't main text, unless an article inside them says otherwise.
 ASIDE_TAGS = frozenset("nav footer aside form dialog menu button search".split())
 #: Words of class, id and role that say the same.
@@ -79,19 +87,33 @@ def blocks(page: str) -> list[Block]:
     out: list[Block] = []
     text: list[str] = []
     links: list[str] = []
-    stack: list[tuple[str, int]] = []  # name, and what it opens: 1 aside, 2 main, 3 head, 4 hidden, 0 nothing
+    stack: list[tuple[str, bool, bool, bool, bool]] = []  # name; inside it: hidden, main, and since the last main aside, head
+    open_: dict[str, int] = {}
+    endless: set[str] = set()
     in_link, at, n = False, 0, len(page)
 
+    def cut(k: int) -> None:
+        for x in stack[k:]:
+            open_[x[0]] -= 1
+        del stack[k:]
+
+    def end_of(name: str, start: int) -> re.Match | None:
+        """The next end tag; one that isn't there isn't there later either."""
+        if name in endless:
+            return None
+        found = re.compile(rf"</{re.escape(name)}\s*>", re.I).search(page, start)
+        if not found:
+            endless.add(name)
+        return found
+
     def close() -> None:
         if text:
             said = " ".join(entities.unescape("".join(text)).split())
             if said:
-                kinds = [k for _, k in stack if k]
-                last_main = max((i for i, k in enumerate(kinds) if k == 2), default=-1)
-                within = kinds[last_main + 1 :]
+                _, hidden, main, aside, head = stack[-1] if stack else ("", False, False, False, False)
                 words = len(said.split())
                 linked = min(words, len(entities.unescape(" ".join(links)).split()))
-                out.append(Block(said, words, linked, 1 in within or 4 in kinds, last_main >= 0, 3 in within and last_main < 0))
+                out.append(Block(said, words, linked, aside or hidden, main, head and not main))
             text.clear()
             links.clear()
 
@@ -116,7 +138,7 @@ def blocks(page: str) -> list[Block]:
             if name in ("head", "title", "select", "textarea"):
                 close()
             if not m[3].rstrip().endswith("/"):
-                end = re.compile(rf"</{re.escape(name)}\s*>", re.I).search(page, at)
+                end = end_of(name, at)
                 if end:
                     at = end.end()
                 elif name == "head":
@@ -135,23 +157,30 @@ def blocks(page: str) -> list[Block]:
             close()
             in_link = False
             if closing:
-                for k in range(len(stack) - 1, -1, -1):
-                    if stack[k][0] == name:
-                        del stack[k:]
-                        break
-            elif name not in VOID_TAGS and name not in ("p", "li", "dt", "dd", "tr", "td", "th", "option", "body", "html") or (_ATTRIBUTE.search(m[3]) or _HIDDEN.search(m[3])) and name not in ("body", "html"):
-                if name in ("p", "li", "dt", "dd", "tr", "td", "th", "option"):  # these end where the next of their kind begins
+                if open_.get(name):
+                    k = len(stack) - 1
+                    while stack[k][0] != name:
+                        k -= 1
+                    cut(k)
+            elif name not in VOID_TAGS and name not in SELF_ENDING and name not in ("body", "html") or (_ATTRIBUTE.search(m[3]) or _HIDDEN.search(m[3])) and name not in ("body", "html"):
+                if name in SELF_ENDING and open_.get(name):
                     for k in range(len(stack) - 1, -1, -1):
                         if stack[k][0] == name:
-                            del stack[k:]
+                            cut(k)
                             break
-                        if stack[k][0] not in ("p", "li", "dt", "dd", "td", "th", "option"):
+                        if stack[k][0] not in SELF_ENDING or stack[k][0] == "tr":
                             break
                 aside, main, head = _says(name, m[3])
-                stack.append((name, 4 if _HIDDEN.search(m[3]) else 1 if aside else 2 if main else 3 if head else 0))
-            elif name in ("p", "li", "dt", "dd", "tr", "td", "th", "option"):
+                _, hidden, in_main, in_aside, in_head = stack[-1] if stack else ("", False, False, False, False)
+                secret = bool(_HIDDEN.search(m[3]))
+                if secret:
+                    aside = main = head = False
+                starts_main = main and not aside
+                stack.append((name, hidden or secret, in_main or starts_main, not starts_main and (in_aside or aside), not starts_main and (in_head or head and not aside and not main)))
+                open_[name] = open_.get(name, 0) + 1
+            elif name in SELF_ENDING:
                 while stack and stack[-1][0] == name:
-                    stack.pop()
+                    cut(len(stack) - 1)
     close()
     return out
 
@@ -183,25 +212,32 @@ class Tree:
         return node.keep
 
 
-def grow(x: np.ndarray, y: np.ndarray, depth: int = 6, least: int = 2) -> Tree:
-    """Grow a tree by Gini impurity; ties take the first feature and limit."""
+def grow(x: np.ndarray, y: np.ndarray, depth: int = 12, least: int = 6, first: tuple[int, ...] = ()) -> Tree:
+    """Grow a tree by Gini impurity; ties take the first feature and limit.
+
+    While a split by a feature of ``first`` gains, the best of these is taken.
+    """
     leaf = Tree(bool(y.mean() >= 0.5))
     if depth == 0 or y.min() == y.max():
         return leaf
-    best, cut = len(y) * 2 * y.mean() * (1 - y.mean()) - 1e-9, None
-    for f in range(x.shape[1]):
-        values = np.unique(x[:, f])
-        for limit in (values[1:] + values[:-1]) / 2:
-            low = x[:, f] <= limit
-            if min(low.sum(), (~low).sum()) < least:
-                continue
-            impurity = sum(s.sum() * 2 * y[s].mean() * (1 - y[s].mean()) for s in (low, ~low))
-            if impurity < best - 1e-9:
-                best, cut = impurity, (f, float(limit), low)
+    cut = None
+    for some in (first, range(x.shape[1])):
+        best = len(y) * 2 * y.mean() * (1 - y.mean()) - 1e-9
+        for f in some:
+            values = np.unique(x[:, f])
+            for limit in (values[1:] + values[:-1]) / 2:
+                low = x[:, f] <= limit
+                if min(low.sum(), (~low).sum()) < least:
+                    continue
+                impurity = sum(s.sum() * 2 * y[s].mean() * (1 - y[s].mean()) for s in (low, ~low))
+                if impurity < best - 1e-9:
+                    best, cut = impurity, (f, float(limit), low)
+        if cut is not None:
+            break
     if cut is None:
         return leaf
     f, limit, low = cut
-    return Tree(leaf.keep, f, limit, grow(x[low], y[low], depth - 1, least), grow(x[~low], y[~low], depth - 1, least))
+    return Tree(leaf.keep, f, limit, grow(x[low], y[low], depth - 1, least, first), grow(x[~low], y[~low], depth - 1, least, first))
 
 
 _W = "words that stand for a plain sentence of some length which people read to its end".split()
@@ -235,19 +271,81 @@ def labelled_pages() -> list[tuple[str, str]]:
         (f'<main>{p(3, 2, 1, 4)}<blockquote>{_say(15)}</blockquote><pre>{_say(10)}</pre></main><div role="contentinfo">{_say(11)}</div>', "++++++" + "-"),
         (f'<article><h1>{_say(4)}</h1><p><a href="/a">{_say(6)}</a></p>{p(26)}<p>{_say(5)} <a href="/b">{_say(7)}</a></p>{p(2)}</article><div class="related">{_menu(5)}</div>', "+++++" + "-" * 5),
         (f'<div class="newsletter">{p(16)}</div><div class="banner">{_say(30)}</div><article>{p(9, 5)}<section id="comments"><h3>{_say(2)}</h3>{p(40, 22)}</section></article>', "--" + "++" + "---"),
+        *((f"<body><p>{_say(n)}", "+") for n in (1, 2, 3, 5, 7, 9, 11, 14)),
     ]
 
 
-def train() -> Tree:
-    """The tree of the labelled table."""
+def plain_pages(number: int = 150, seed: int = 17) -> list[tuple[str, str]]:
+    """More of the table: pages by rule, in which names say nothing, or lie, or tell.
+
+    Lengths come from a fixed sequence. A page has a menu (linked or not), a title,
+    paragraphs long and short, now and then readers' comments (who, what, an
+    answer link), titles of other pages, and a last line of small print.
+    """
+    rng = random.Random(seed)
+    pages = []
+    for k in range(number):
+        told = k % 3 == 0
+        tag = lambda name, plain: name if told else plain
+        box = lambda: rng.choice(["div", 'div class="c7"', 'div id="x12"', 'section class="row"'])
+        parts, signs = [], ""
+
+        def add(opening: str, blocks_: list[str], sign: str) -> None:
+            nonlocal signs
+            parts.append(f"<{opening}>" + "".join(blocks_) + f"</{opening.split()[0]}>")
+            signs += sign * len(blocks_)
+
+        p = lambda n, name="p": f"<{name}>{_say(n)}</{name}>"
+        link = lambda n: f'<p><a href="/{n}">{_say(n)}</a></p>'
+        linked = told or rng.random() < 0.6
+        add(tag("nav", box()), [link(rng.randint(1, 2)) if linked else p(rng.randint(1, 2)) for _ in range(rng.randint(4, 8))], "-")
+        beside = lambda: add(rng.choice(['div class="advert"', "aside", 'div class="notice"', 'div id="sidebar"', "form"]), [p(rng.choice([rng.randint(1, 12), rng.randint(5, 90)])) for _ in range(rng.randint(1, 2))], "-")
+        if told and rng.random() < 0.6:
+            beside()
+        lengths = [rng.choice([rng.randint(1, 8), rng.randint(14, 60), rng.randint(14, 60), rng.randint(40, 220)]) if told else rng.choice([rng.randint(14, 60), rng.randint(40, 220)]) for _ in range(rng.randint(2, 9))]
+        if not told and len(lengths) > 3:
+            lengths[1 + k % (len(lengths) - 2)] = rng.randint(1, 9)  # a short one among long ones
+        add(tag("article", box()), [p(rng.randint(3, 14), "h1"), *map(p, lengths)] if rng.random() < 0.8 or not told else [*map(p, lengths)], "+")
+        if told and rng.random() < 0.5:  # something between two parts of the text
+            beside()
+            add("article", [p(rng.choice([rng.randint(1, 12), rng.randint(8, 150)])) for _ in range(rng.randint(1, 4))], "+")
+        if rng.random() < 0.6:
+            for _ in range(rng.randint(1, 4)):
+                add('div class="comment"' if told else box(), [p(rng.randint(1, 3)), p(rng.randint(8, 90) if told else rng.randint(8, 45)), link(1)], "-")
+        if rng.random() < 0.6:
+            add(tag("aside", box()), [link(rng.randint(4, 9)) for _ in range(rng.randint(3, 6))], "-")
+        add(tag("footer", box()), [p(rng.randint(4, 12))], "-")
+        pages.append(("<body>" + "".join(parts), signs))
+    return pages
+
+
+#: The features that tags and names give; the others need no names.
+TOLD = tuple(_FEATURES.index(x) for x in ("aside", "main", "head"))
+
+
+def labelled_blocks(pages: list[tuple[str, str]] | None = None) -> tuple[np.ndarray, np.ndarray]:
+    """Features and labels of the blocks of labelled pages, the table's by default."""
     x, y = [], []
-    for page, signs in labelled_pages():
+    for page, signs in labelled_pages() + plain_pages() if pages is None else pages:
         found = blocks(page)
         if len(found) != len(signs):
             raise ValueError(f"{len(found)} blocks, {len(signs)} labels")
         x.append(features(found))
         y.append([c == "+" for c in signs])
-    return grow(np.concatenate(x), np.concatenate(y).astype(float))
+    return np.concatenate(x), np.concatenate(y)
+
+
+def untold(x: np.ndarray) -> np.ndarray:
+    """Features without what tags and names say."""
+    x = x.copy()
+    x[:, TOLD] = 0
+    return x
+
+
+def train() -> Tree:
+    """The tree of the labelled table, each block with and without what its tags say: first by that, then by the rest."""
+    x, y = labelled_blocks()
+    return grow(np.concatenate([x, untold(x)]), np.concatenate([y, y]).astype(float), first=TOLD)
 
 
 def main_text(page: str | None, tree: Tree) -> str:
