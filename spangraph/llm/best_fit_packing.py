@@ -6,16 +6,15 @@ pieces keep their tokens. Pieces are dealt at random into groups of about
 then local search. A group wastes less than a sequence beyond what best fit
 leaves, one in thousands, and its memory is bounded whatever the corpus.
 
-The local search takes the emptiest sequence and, against each other underfull
-one, moves a piece, exchanges one for one, or two for one, whenever that fills
-the fuller of the two further. Each step raises the sum of squared fills, so it
-ends; it stops early at the bound that the token total gives.
+The local search goes through the underfull sequences from the emptiest on and,
+against all the others at once, moves a piece, exchanges one for one, or two for
+one, whichever raises the sum of squared fills most. It stops when no sequence
+gains, or early at the bound that the token total gives.
 """
 
 from __future__ import annotations
 
 import zlib
-from bisect import bisect_right
 from collections.abc import Iterator
 
 import numpy as np
@@ -33,6 +32,8 @@ GROUP = 1 << 14
 PLACE = ("place_file", "place_row")
 #: Rows of a file whose pieces go into the same group.
 TOGETHER = 512
+#: Most steps of the local search of a group, and pieces of a giver up to which pairs of them are tried.
+STEPS, PAIRS_OF = 20_000, 24
 #: Text pieces whose ids a worker remembers.
 PIECES_KNOWN = 500_000
 
@@ -60,62 +61,93 @@ def best_fit(lengths: list[int], size: int) -> list[list[int]]:
     return bins
 
 
-def _step(giver: list[int], taker: list[int], room: int, lengths: list[int]) -> bool:
-    """One move or exchange that fills the taker further; True if one was found."""
-    sizes = sorted((lengths[i], i) for i in giver)
-    only = [s for s, _ in sizes]
-    k = bisect_right(only, room)
+def improve(bins: list[list[int]], lengths: list[int], size: int, steps: int = STEPS) -> list[list[int]]:
+    """Empty bins by local search; never more bins, never a piece lost.
+
+    Givers are tried from the emptiest on, each against all other underfull bins
+    at once, till a whole round of them gains nothing, the bound of the token
+    total is reached, or ``steps`` steps are made.
+    """
+    length = np.array(lengths, np.int64)
+    least = -(-int(length.sum()) // size)
+    fill = np.array([sum(lengths[i] for i in b) for b in bins], np.int64)
+    count = len(bins)
+    if count <= least:
+        return bins
+    bins = [list(b) for b in bins]
+    place = np.empty(len(lengths), np.int64)
+    for k, b in enumerate(bins):
+        place[b] = k
+    open_ = np.flatnonzero(fill[place] < size)  # pieces of underfull bins
+    moved = True
+    while moved and count > least and steps > 0:
+        moved = False
+        for giver in np.argsort(fill, kind="stable").tolist():
+            while bins[giver] and fill[giver] < size and steps > 0:
+                plan = _gain(giver, bins[giver], length, place, open_, fill, size)
+                if plan is None:
+                    break
+                steps, moved = steps - 1, True
+                taker, give, take = plan
+                for i in give:
+                    bins[giver].remove(i)
+                    bins[taker].append(i)
+                    place[i] = taker
+                for i in take:
+                    bins[taker].remove(i)
+                    bins[giver].append(i)
+                    place[i] = giver
+                change = int(length[list(give)].sum() - length[list(take)].sum())
+                fill[giver] -= change
+                fill[taker] += change
+                if fill[taker] == size:
+                    open_ = open_[place[open_] != taker]
+            if not bins[giver] and fill[giver] == 0:
+                count -= 1
+                fill[giver] = size  # gone: neither gives nor takes
+                if count <= least:
+                    break
+    return [b for b in bins if b]
+
+
+def _gain(giver: int, own: list[int], length: np.ndarray, place: np.ndarray, open_: np.ndarray, fill: np.ndarray, size: int) -> tuple[int, tuple, tuple] | None:
+    """The move or exchange that raises the sum of squared fills most: (taker, pieces given, pieces taken).
+
+    With ``x`` tokens more in the taker, the sum rises by twice x times (taker's
+    fill less giver's, plus x): so only what leaves the giver emptier than the
+    taker was counts.
+    """
+    other = open_[place[open_] != giver]
+    if not len(other):
+        return None
+    bin_of = place[other]
+    room, ahead = size - fill[bin_of], fill[bin_of] - fill[giver]
     best, plan = 0, None
-    if k:
-        best, plan = only[k - 1], ((sizes[k - 1][1],), ())
-    for y in taker:
-        if best == room:
-            break
-        k = bisect_right(only, lengths[y] + room)
-        if k and only[k - 1] - lengths[y] > best:
-            best, plan = only[k - 1] - lengths[y], ((sizes[k - 1][1],), (y,))
-    if best < room:
-        for y in taker:
-            target, lo, hi = lengths[y] + room, 0, len(sizes) - 1
-            while lo < hi:
-                both = only[lo] + only[hi]
-                if both > target:
-                    hi -= 1
-                    continue
-                if both - lengths[y] > best:
-                    best, plan = both - lengths[y], ((sizes[lo][1], sizes[hi][1]), (y,))
-                lo += 1
-            if best == room:
-                break
-    if plan is None:
-        return False
-    for i in plan[0]:
-        giver.remove(i)
-        taker.append(i)
-    for i in plan[1]:
-        taker.remove(i)
-        giver.append(i)
-    return True
-
-
-def improve(bins: list[list[int]], lengths: list[int], size: int) -> list[list[int]]:
-    """Empty bins by local search; never more bins, never a piece lost."""
-    least = -(-sum(lengths) // size)
-    fill = lambda b: sum(lengths[i] for i in b)
-    full = [b for b in bins if fill(b) == size]
-    rest = sorted((b for b in bins if fill(b) < size), key=fill)
-    while rest and len(full) + len(rest) > least:
-        giver, moved = rest[0], False
-        for taker in reversed(rest[1:]):
-            while giver and (room := size - fill(taker)) and _step(giver, taker, room, lengths):
-                moved = True
-            if not giver:
-                break
-        rest = sorted((b for b in rest if b and fill(b) < size), key=fill) if moved else rest
-        full = [b for b in bins if b and fill(b) == size] if moved else full
-        if not moved:
-            break
-    return full + rest
+
+    def weigh(given: int, pieces: tuple, taken: np.ndarray | int, swap: bool) -> None:
+        nonlocal best, plan
+        x = given - taken
+        value = np.where((x > 0) & (x <= room), x * (ahead + x), 0)
+        k = int(value.argmax())
+        if value[k] > best:
+            best, plan = int(value[k]), (int(bin_of[k]), pieces, (int(other[k]),) if swap else ())
+
+    seen: set[int] = set()
+    for i in own:
+        x = int(length[i])
+        if x not in seen:
+            seen.add(x)
+            weigh(x, (i,), 0, False)
+            weigh(x, (i,), length[other], True)
+    if len(own) <= PAIRS_OF:
+        pairs: set[int] = set()
+        for k, i in enumerate(own):
+            for j in own[k + 1 :]:
+                x = int(length[i] + length[j])
+                if x not in pairs:
+                    pairs.add(x)
+                    weigh(x, (i, j), length[other], True)
+    return plan
 
 
 def pack(lengths: list[int], size: int) -> list[list[int]]:
