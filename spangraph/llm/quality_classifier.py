@@ -152,7 +152,7 @@ def train(docs: DataFrame, labels: DataFrame, most: int = MOST_LABELLED, id_col:
                 at += len(counts)
 
     sample = labelled_sample(labels, most)
-    texts = docs.select(F.col(id_col).alias("id"), F.col(text_col).cast("string").alias("text")).join(F.broadcast(sample), "id").select("id", "label", "text").dropDuplicates(["id"])
+    texts = docs.select(F.col(id_col).alias("id"), F.col(text_col).cast("string").alias("text")).join(F.broadcast(sample), "id").groupBy("id").agg(F.first("label").alias("label"), F.max("text").alias("text"))
     got = texts.mapInArrow(run, "id long, label int, v array<float>").toArrow()
     order = np.argsort(got.column("id").to_numpy(), kind="stable")
     values = got.column("v").combine_chunks()
@@ -160,16 +160,16 @@ def train(docs: DataFrame, labels: DataFrame, most: int = MOST_LABELLED, id_col:
     return learn(counts[order], got.column("label").to_numpy()[order])
 
 
-def score(docs: DataFrame, model: Neighbours, text_col: str = "text") -> DataFrame:
-    """``docs`` with column score (0 to 1, higher: label 1 likelier) of every whole text.
+def score(docs: DataFrame, model: Neighbours, text_col: str = "text", name: str = "score") -> DataFrame:
+    """``docs`` with column ``name`` (0 to 1, higher: label 1 likelier) of every whole text.
 
     Null and empty texts get the share of label 1 among the labelled rows. All
-    rows and columns stay; a column named score is replaced.
+    rows and columns stay; a column of that name is replaced.
     """
     ship(docs.sparkSession)
     sent = docs.sparkSession.sparkContext.broadcast(model)
-    docs = docs.drop("score")
-    schema = T.StructType([*docs.schema.fields, T.StructField("score", T.DoubleType())])
+    docs = docs.drop(name)
+    schema = T.StructType([*docs.schema.fields, T.StructField(name, T.DoubleType())])
     place = docs.columns.index(text_col)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -178,7 +178,7 @@ def score(docs: DataFrame, model: Neighbours, text_col: str = "text") -> DataFra
             at = 0
             for counts in _term_counts(batch.column(place)):
                 part = batch.slice(at, len(counts))
-                yield pa.RecordBatch.from_arrays([*part.columns, pa.array(model.scores(counts), pa.float64())], [*part.schema.names, "score"])
+                yield pa.RecordBatch.from_arrays([*part.columns, pa.array(model.scores(counts), pa.float64())], [*part.schema.names, name])
                 at += len(counts)
 
     return docs.mapInArrow(run, schema)
@@ -188,7 +188,8 @@ def classified(docs: DataFrame, labels: DataFrame, most: int = MOST_LABELLED, id
     """(id, held_out, score, predicted) of every row.
 
     Rows with a null id are scored like others. Rows that repeat an id are scored
-    each; only one of them is learned from. Without labelled rows every score is
+    each; the text that sorts last is learned from. Of labelled vectors that are
+    equally near, any may be among the neighbours that vote. Without labelled rows every score is
     0.5. An empty table gives no rows.
     """
     rows = docs.select(F.col(id_col).cast("long").alias(id_col), F.col(text_col).cast("string").alias(text_col))
