@@ -19,7 +19,15 @@ keeps the prefixes rare.
 
 No list of all pairs is made. A line needs one match to go, so at first each
 takes at most ``NEAREST`` candidates per word; only lines that found no match
-among them and had more go through all the rest.
+among them and may have more go through all the rest.
+
+The postings of a frequent word are dealt into pieces, and in the second round
+lines without a match are sent to all pieces of their words, so no task holds a
+word.
+
+Sets are taken for equal by size and a 64-bit sum over their words' 46-bit keys
+(unequal sets of two words with one key, at odds of 2**-38 a pair, would pass);
+all other matches are verified on the words' 64-bit hashes.
 
 Texts are taken apart by numpy over their bytes, a few megabytes at a time.
 """
@@ -31,10 +39,10 @@ from typing import NamedTuple
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from spangraph.llm.common import settle, ship, small
+from spangraph.llm.common import settle, ship, small, unused
 
 #: Least Jaccard similarity, as a fraction.
 THRESHOLD = (4, 5)
@@ -47,6 +55,10 @@ _TALLY = 1 << 11
 NEAREST, LOOK = 2, 32
 #: Postings that are compared at once, by whole words.
 AT_ONCE = 1 << 16
+#: Postings of a word in one piece: of its uses in the corpus in the first round, as counted in the second.
+PIECE, SECOND_PIECE = 1 << 12, 1 << 9
+#: Lines that ask one piece at once.
+ASKING = 1 << 16
 #: Bytes of text that are taken apart at once.
 CHUNK = 1 << 20
 
@@ -54,6 +66,10 @@ CHUNK = 1 << 20
 _HASH_BITS, _CLASS_BITS = 38, 8
 _KEY_BITS = _HASH_BITS + _CLASS_BITS
 _LINES = 1 << (64 - _KEY_BITS)
+#: Frequency class of a bucket that may hold more than a piece.
+_SPLIT = int(8 * np.log2(PIECE))
+#: Where size, roles (1 may be asked for, 2 asks) and place stand in a posting's long.
+_SIZE_AT, _ROLE_AT = 32, 30
 _SPACE = np.zeros(256, bool)
 _SPACE[[9, 10, 11, 12, 13, 32]] = True
 _LOWER = np.arange(256, dtype=np.uint8)
@@ -145,8 +161,7 @@ def _word_counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     total = np.zeros(RARITY_BUCKETS, np.int64)
     for batch in batches:
         for _, took in _chunks(batch.column(0)):
-            bucket, n = np.unique((took.hashes % np.uint64(RARITY_BUCKETS)).astype(np.int32), return_counts=True)
-            total[bucket] += n
+            total += np.bincount((took.hashes & np.uint64(RARITY_BUCKETS - 1)).astype(np.int64), minlength=RARITY_BUCKETS)
     rows = total.reshape(-1, _TALLY)
     used = np.flatnonzero(rows.any(axis=1))
     for k in range(0, len(used), 256):
@@ -207,7 +222,7 @@ def _lines(classes, threshold: tuple[int, int], min_words: int):
                     place[part] = np.arange(len(part))
                     of = place[took.lines]
                     h, of = took.hashes[of >= 0], of[of >= 0].astype(np.uint64)
-                    kind = kinds[(h % np.uint64(RARITY_BUCKETS)).astype(np.int64)].astype(np.uint64)
+                    kind = kinds[(h & np.uint64(RARITY_BUCKETS - 1)).astype(np.int64)].astype(np.uint64)
                     both = np.sort(of << np.uint64(_KEY_BITS) | kind << np.uint64(_HASH_BITS) | (h >> np.uint64(64 - _HASH_BITS)) & hash_mask)
                     both = both[np.append(True, both[1:] != both[:-1])]
                     own, key = (both >> np.uint64(_KEY_BITS)).astype(np.int64), both & key_mask
@@ -263,7 +278,7 @@ def _sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def _candidates(threshold: tuple[int, int], nearest: int | None):
-    """Sorted postings (word, doc, line, size, place, counted, odd, probe) -> candidate pairs.
+    """Sorted postings (word and piece, doc, line, size with role and place, counted, odd) -> candidate pairs.
 
     With ``nearest``, each line looks at the first earlier ones of the same word,
     up to ``LOOK`` (what copies were made of comes first), and takes the
@@ -274,30 +289,32 @@ def _candidates(threshold: tuple[int, int], nearest: int | None):
 
     def pairs(*columns):
         order = np.lexsort((columns[2], columns[1], columns[0]))
-        word, doc, line, size, place, counted, odd, probe = (x[order] for x in columns)
+        word, doc, line, packed, counted, odd = (x[order] for x in columns)
         n = len(word)
+        size, role, place = packed >> _SIZE_AT, packed >> _ROLE_AT & 3, packed & ((1 << _ROLE_AT) - 1)
         spread = (counted.view(np.uint64)[:, None] >> (np.arange(16, dtype=np.uint64) * np.uint64(4)) & np.uint64(15)).astype(np.int8)
         found = np.zeros(n, np.int32)
         behind, odd = size - place - 1, odd.view(np.uint64)
-        start, d = np.searchsorted(word, word), -1
+        member = np.flatnonzero(role & 1)
+        start, end, d = np.searchsorted(member, np.searchsorted(word, word)), np.searchsorted(member, np.arange(n)), -1
         later, earlier, far = [], [], []
-        j = np.flatnonzero(probe)
+        j = np.flatnonzero(role & 2)
         while True:
             d += 1
-            j = j[start[j] + d < j]
+            j = j[start[j] + d < end[j]]
             if nearest is not None:
                 j = j[found[j] <= LOOK]
             if not len(j):
                 break
-            i = start[j] + d
-            want = p * (size[i].astype(np.int64) + size[j])  # overlap * (p + q) must reach it
-            ok = (p + q) * (1 + np.minimum(behind[i], behind[j]).astype(np.int64)) >= want
+            i = member[start[j] + d]
+            want = p * (size[i] + size[j])  # overlap * (p + q) must reach it
+            ok = (p + q) * (1 + np.minimum(behind[i], behind[j])) >= want
             a, b, want = i[ok], j[ok], want[ok]
             if len(a):
-                total = size[a].astype(np.int64) + size[b]
-                near = (total - np.bitwise_count(odd[a] ^ odd[b])) * (p + q) >= 2 * want
-                odds = np.bitwise_count(odd[a] ^ odd[b])[near].astype(np.int64)
-                a, b, want, total = a[near], b[near], want[near], total[near]
+                total = size[a] + size[b]
+                odds = np.bitwise_count(odd[a] ^ odd[b]).astype(np.int64)
+                near = (total - odds) * (p + q) >= 2 * want
+                a, b, want, total, odds = a[near], b[near], want[near], total[near], odds[near]
             if len(a):
                 apart = np.abs(spread[a] - spread[b]).sum(axis=1, dtype=np.int64)
                 good = (total - apart) * (p + q) >= 2 * want
@@ -309,25 +326,28 @@ def _candidates(threshold: tuple[int, int], nearest: int | None):
                 far.append((np.maximum(apart, odds)[good] << 20) // total[good])
         b = np.concatenate(later) if later else np.zeros(0, int)
         a = np.concatenate(earlier) if earlier else np.zeros(0, int)
+        apart = np.concatenate(far) if far else np.zeros(0, int)
         o = np.zeros(0, int)
-        if nearest is not None and len(b):
-            order = np.lexsort((np.concatenate(far), b))
-            b, a = b[order], a[order]
-            rank = np.arange(len(b)) - np.searchsorted(b, b)
-            o = np.flatnonzero(found > nearest)
-            a, b = a[rank < nearest], b[rank < nearest]
-        none = np.zeros(len(o), bool)
+        key = word & ((1 << _KEY_BITS) - 1)
+        if nearest is not None:
+            o = np.flatnonzero((found > nearest) | (key >> _HASH_BITS >= _SPLIT))  # other pieces may hold more
+            if len(b):
+                order = np.lexsort((apart, b))
+                b, a, apart = b[order], a[order], apart[order]
+                close = np.arange(len(b)) - np.searchsorted(b, b) < nearest
+                a, b, apart = a[close], b[close], apart[close]
+        none, some = np.zeros(len(o), bool), np.zeros(len(a), bool)
         return pa.RecordBatch.from_pydict({
             "doc": pa.array(np.concatenate([doc[b], doc[o]])), "line": pa.array(np.concatenate([line[b], line[o]]), pa.int32()),
-            "to_doc": pa.array(np.concatenate([doc[a], doc[o]]), mask=np.concatenate([np.zeros(len(a), bool), ~none])), "to_line": pa.array(np.concatenate([line[a], line[o]]), pa.int32(), mask=np.concatenate([np.zeros(len(a), bool), ~none])),
-            "word": pa.array(np.concatenate([word[b], word[o]]), mask=np.concatenate([np.ones(len(a), bool), none])),
+            "to_doc": pa.array(np.concatenate([doc[a], doc[o]]), mask=np.concatenate([some, ~none])), "to_line": pa.array(np.concatenate([line[a], line[o]]), pa.int32(), mask=np.concatenate([some, ~none])),
+            "word": pa.array(np.concatenate([key[b], key[o]]), mask=np.concatenate([~some, none])), "far": pa.array(np.concatenate([apart, o]), pa.int32(), mask=np.concatenate([some, ~none])),
         })
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[list[np.ndarray]] = []
         rows = 0
         for batch in batches:
-            held.append([batch.column(k).to_numpy(zero_copy_only=False) for k in range(8)])
+            held.append([batch.column(k).to_numpy(zero_copy_only=False) for k in range(6)])
             rows += len(batch)
             if rows < AT_ONCE:
                 continue
@@ -342,7 +362,7 @@ def _candidates(threshold: tuple[int, int], nearest: int | None):
     return run
 
 
-_PAIR = "doc long, line int, to_doc long, to_line int, word long"
+_PAIR = "doc long, line int, to_doc long, to_line int, word long, far int"
 
 
 def repeated_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", threshold: tuple[int, int] = THRESHOLD, min_words: int = MIN_WORDS, nearest: int = NEAREST) -> DataFrame:
@@ -359,39 +379,77 @@ def repeated_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     heads = settle(copies.groupBy("same", "size").agg(F.min(F.struct("doc", "line")).alias("head")), "heads")
     exact = lines.select("doc", "line", "same", "size").join(small(heads, heads.count()), ["same", "size"]).where(F.struct("doc", "line") > F.col("head")).select("doc", "line")
 
-    # each set is posted once, under its head, whatever order tasks read documents in
+    # each set is posted once, under its head, whatever order tasks read documents in; mostly the head's own row has its words
     first = lines.where("first").join(small(heads, heads.count()), ["same", "size"], "left")
-    once = first.where("head is not null").dropDuplicates(["same", "size"]).withColumns({"doc": F.col("head.doc"), "line": F.col("head.line")})
-    posted = first.where("head is null").unionByName(once)
+    repeated = first.where("head is not null")
+    own = repeated.where(F.struct("doc", "line") == F.col("head"))
+    lacking = settle(heads.join(own.select("same", "size"), ["same", "size"], "left_anti"), "lacking")
+    posted = first.where("head is null").unionByName(own)
+    if n := lacking.count():
+        posted = posted.unionByName(repeated.join(small(lacking.select("same", "size"), n), ["same", "size"], "left_semi").dropDuplicates(["same", "size"]).withColumns({"doc": F.col("head.doc"), "line": F.col("head.line")}))
+    size = F.shiftleft(F.col("size").cast("long"), _SIZE_AT)
     postings = posted.select(F.posexplode("prefix").alias("place", "word"), "doc", "line", "size", "counted", "odd")
+    postings = postings.select("word", "doc", "line", size.bitwiseOR(F.col("place").cast("long")).alias("packed"), "counted", "odd")
+    role = lambda member, asks: F.lit((member + 2 * asks) << _ROLE_AT).cast("long")
+    piece = lambda word, number: word.bitwiseOR(F.shiftleft(F.pmod(number, F.lit(_LINES >> 1)).cast("long"), _KEY_BITS))
+    spot = F.xxhash64("doc", "line")
 
     def candidates(rows: DataFrame, most: int | None) -> DataFrame:
-        rows = rows.select("word", "doc", "line", "size", "place", "counted", "odd", "probe")
-        return rows.repartition("word").sortWithinPartitions("word").mapInArrow(_candidates(threshold, most), _PAIR).distinct()
-
-    def verified(pairs: DataFrame) -> DataFrame:
-        n = pairs.count()
+        rows = rows.select("word", "doc", "line", "packed", "counted", "odd")
+        return rows.repartition("word").sortWithinPartitions("word").mapInArrow(_candidates(threshold, most), _PAIR)
+
+    def dealt() -> DataFrame:
+        """Every posting may be asked for and asks, in its piece of its word."""
+        kind = F.shiftrightunsigned("word", _HASH_BITS)
+        pieces = F.ceil(F.pow(F.lit(2.0), (kind + 1) / 8) / PIECE)
+        return postings.withColumns({"word": F.when(kind < _SPLIT, F.col("word")).otherwise(piece(F.col("word"), F.pmod(spot, pieces))), "packed": F.col("packed").bitwiseOR(role(1, 1))})
+
+    def dealt_again(rows: DataFrame) -> DataFrame:
+        """The postings of a word in pieces; those that ``asks`` marks go to each piece, in blocks."""
+        counts = rows.groupBy("word").agg(F.ceil(F.count("*") / SECOND_PIECE).alias("pieces"), F.ceil(F.count_if("asks") / ASKING).alias("blocks"))
+        rows = rows.join(small(counts, left), "word").withColumns({"own": F.pmod(spot, F.col("pieces")), "block": F.pmod(F.xxhash64(spot), F.col("blocks"))})
+        asked = rows.select("*", F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1)).alias("for")).select("word", "pieces", "doc", "line", "packed", "counted", "odd", F.col("own").alias("at"), "for", role(1, 0).alias("role"))
+        asking = rows.where("asks").select("*", F.explode(F.sequence(F.lit(0).cast("long"), F.col("pieces") - 1)).alias("at")).select("word", "pieces", "doc", "line", "packed", "counted", "odd", "at", F.col("block").alias("for"), role(0, 1).alias("role"))
+        return asked.unionByName(asking).withColumns({"word": piece(F.col("word"), F.col("for") * F.col("pieces") + F.col("at")), "packed": F.col("packed").bitwiseOR(F.col("role"))})
+
+    def verified(pairs: DataFrame, unlikely: bool = False) -> DataFrame:
+        """Lines of settled pairs whose whole sets are similar. Unlikely pairs are met by half of each hash first."""
         to = settle(pairs.select(F.col("to_doc").alias("doc"), F.col("to_line").alias("line")).distinct(), "to")
         ends = pairs.select("doc", "line").unionByName(to).distinct()
         wanted = settle(ends.groupBy("doc").agg(F.collect_list("line").alias("wanted")), "wanted")
         size = wanted.agg(F.sum(F.size("wanted"))).first()[0] or 0
         sets = settle(texts.join(small(wanted, size), "doc").select("doc", "text", "wanted").mapInArrow(_sets, "doc long, line int, words array<long>"), "sets")
-        earlier = sets.join(small(to, to.count()), ["doc", "line"]).select(F.col("doc").alias("to_doc"), F.col("line").alias("to_line"), F.col("words").alias("y"))
-        both = sets.withColumnRenamed("words", "x").join(small(pairs, n), ["doc", "line"])
-        both = both.join(earlier, ["to_doc", "to_line"])
-        p, q = threshold
-        common = F.size(F.array_intersect("x", "y"))
-        return both.where(common * q >= p * (F.size("x") + F.size("y") - common)).select("doc", "line").distinct()
-
-    first = settle(candidates(postings.withColumn("probe", F.lit(True)), nearest), "candidates")
-    near = settle(verified(first.where("to_doc is not null")), "near")
-    # lines without a match, and the words under which they have more candidates
-    open_ = settle(first.where("to_doc is null").select("doc", "line", "word").join(near, ["doc", "line"], "left_anti"), "open")
+
+        def similar(some: DataFrame, words: Column, spare: int = 0) -> DataFrame:
+            n, (p, q) = some.count(), threshold
+            to = some.select(F.col("to_doc").alias("doc"), F.col("to_line").alias("line")).distinct()
+            earlier = sets.join(small(to, n), ["doc", "line"]).select(F.col("doc").alias("to_doc"), F.col("line").alias("to_line"), words.alias("y"))
+            both = sets.select("doc", "line", words.alias("x")).join(small(some, n), ["doc", "line"]).join(earlier, ["to_doc", "to_line"])
+            common = F.size(F.array_intersect("x", "y")) + spare
+            return both.where(common * q >= p * (F.size("x") + F.size("y") - common)).select("doc", "line", "to_doc", "to_line").distinct()
+
+        if unlikely:  # equal words have equal halves; a spare word makes up for two words of one set with the same half
+            half = F.transform("words", lambda x: x.bitwiseAND(F.lit((1 << 31) - 1)).cast("int"))
+            pairs = settle(similar(pairs, half, 1), "likely")
+        return similar(pairs, F.col("words")).select("doc", "line").distinct()
+
+    # each line tries the one most alike first; the others, and those it hasn't looked at, only if that fails
+    some = settle(candidates(dealt(), nearest), "candidates")
+    pairs = some.where("to_doc is not null")
+    best = settle(pairs.groupBy("doc", "line").agg(F.min(F.struct("far", "to_doc", "to_line")).alias("m")).select("doc", "line", "m.to_doc", "m.to_line"), "best")
+    near = settle(verified(best), "near")
+    found = small(near, near.count())
+    rest = pairs.join(found, ["doc", "line"], "left_anti").select("doc", "line", "to_doc", "to_line")
+    open_ = settle(some.where("to_doc is null").select("doc", "line", "word").join(found, ["doc", "line"], "left_anti").distinct(), "open")
     left = open_.count()
     if left:
         words = open_.select(F.col("word").alias("_word")).distinct()
-        rest = postings.join(small(words, left), F.col("word") == F.col("_word"), "left_semi").join(small(open_.withColumn("probe", F.lit(True)), left), ["doc", "line", "word"], "left")
-        near = near.unionByName(verified(settle(candidates(rest.withColumn("probe", F.coalesce("probe", F.lit(False))), None), "rest")))
+        asked = postings.join(small(words, left), F.col("word") == F.col("_word"), "left_semi").join(small(open_.withColumn("asks", F.lit(True)), left), ["doc", "line", "word"], "left")
+        asked = settle(asked.withColumn("asks", F.coalesce("asks", F.lit(False))), "asked")
+        rest = rest.unionByName(candidates(dealt_again(asked), None).select("doc", "line", "to_doc", "to_line"))
+    rest = settle(rest.distinct().join(best, ["doc", "line", "to_doc", "to_line"], "left_anti"), "rest")
+    if not rest.isEmpty():
+        near = near.unionByName(verified(rest, unlikely=True))
     return exact.unionByName(near).distinct()
 
 
@@ -406,9 +464,9 @@ def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     """
     gone = settle(repeated_lines(docs, id_col, text_col, threshold, min_words).groupBy("doc").agg(F.collect_list("line").alias("gone")), "gone")
     rows = gone.agg(F.sum(F.size("gone"))).first()[0] or 0
-    gone = small(gone.select(F.col("doc").alias("_doc"), F.col("gone").alias("_gone")), rows)
-    out = docs.join(gone, F.col(id_col) == F.col("_doc"), "left")
+    key, taken = unused("key", docs), unused("taken", docs)
+    out = docs.join(small(gone.select(F.col("doc").alias(key), F.col("gone").alias(taken)), rows), F.col(id_col).cast("long") == F.col(key), "left")
     lines = F.split(F.col(text_col), "\n", -1)
-    kept = F.when(F.col("_gone").isNull(), F.col(text_col)).otherwise(F.array_join(F.filter(lines, lambda x, i: ~F.array_contains("_gone", i)), "\n"))
-    out = out.withColumns({"n_lines": F.when(F.col(text_col).isNull(), 0).otherwise(F.size(lines)).cast("long"), "n_removed": F.coalesce(F.size("_gone"), F.lit(0)).cast("long"), text_col: kept})
-    return out.drop("_doc", "_gone")
+    kept = F.when(F.col(taken).isNull(), F.col(text_col)).otherwise(F.array_join(F.filter(lines, lambda x, i: ~F.array_contains(taken, i)), "\n"))
+    out = out.withColumns({"n_lines": F.when(F.col(text_col).isNull(), 0).otherwise(F.size(lines)).cast("long"), "n_removed": F.coalesce(F.size(taken), F.lit(0)).cast("long"), text_col: kept})
+    return out.drop(key, taken)
