@@ -2,7 +2,10 @@
 
 import random
 
-from spangraph.llm import best_fit_packing, line_dedup, shingle_near_dedup
+import numpy as np
+import pytest
+
+from spangraph.llm import best_fit_packing, embedding_near_dedup, line_dedup, shingle_near_dedup
 from spangraph.llm.queries import vocabulary
 
 
@@ -79,3 +82,77 @@ def test_sequences_follow_the_mix(spark, tmp_path):
     for n in (200, 400, 600):
         assert abs(sum(r.doc_id % 4 == 0 for r in got[:n]) / n - 0.366) < 0.06
     assert sorted(r.doc_id for r in corpus_pipeline.packing(spark, read, "").collect()) == list(range(1200))
+
+
+@pytest.mark.parametrize("small", [False, True])
+def test_line_dedup_of_hot_words_and_mixed_rows(spark, monkeypatch, small):
+    """Brute force over rows in any order; with small pieces, each word is dealt and many lines ask again."""
+    if small:
+        for name, value in {"PIECE": 4, "SECOND_PIECE": 3, "ASKING": 2, "LOOK": 2, "NEAREST": 1, "_SPLIT": int(8 * np.log2(4)), "AT_ONCE": 8}.items():
+            monkeypatch.setattr(line_dedup, name, value)
+    rng = random.Random(8)
+    words = [f"w{i}" for i in range(40)]
+    base = [[rng.choice(words) for _ in range(rng.randint(1, 14))] for _ in range(20)]
+    docs = []
+    for d in range(150):
+        lines = []
+        for _ in range(rng.randint(0, 5)):
+            line = list(rng.choice(base))
+            for _ in range(rng.randint(0, 3)):
+                line[rng.randrange(len(line))] = rng.choice(words)
+            lines.append(" ".join(line))
+        docs.append((d * 7 % 151, "\n".join(lines)))
+    seen, want = [], set()
+    for d, text in sorted(docs):
+        for k, line in enumerate(text.split("\n")):
+            if s := set(line.split()):
+                if any(5 * len(s & o) >= 4 * len(s | o) for o in seen):
+                    want.add((d, k))
+                seen.append(s)
+    frame = spark.createDataFrame(docs, "doc_id long, text string").repartition(3)
+    assert {tuple(r) for r in line_dedup.repeated_lines(frame, min_words=1, nearest=line_dedup.NEAREST).collect()} == want
+
+
+@pytest.mark.parametrize("parts", [1, 8, 64])
+def test_embedding_links_on_any_number_of_partitions(spark, parts):
+    """A dense group over many windows, a common direction, copies and spread-out pairs: exact counts, full recall."""
+    rng = np.random.default_rng(parts)
+    common = rng.standard_normal(24) * 1.5
+    dense = common + 0.06 * rng.standard_normal((150, 24))
+    pairs = rng.standard_normal((300, 24)) + common
+    x = np.concatenate([dense, pairs, pairs + 0.05 * rng.standard_normal((300, 24)), dense[:5]])
+    rows = [(int(i), v.tolist(), "a") for i, v in enumerate(x)]
+    unit = x / np.linalg.norm(x, axis=1, keepdims=True)
+    link = unit @ unit.T >= 0.93
+    np.fill_diagonal(link, False)
+    spark.conf.set("spark.sql.shuffle.partitions", parts)
+    spark.conf.set("spark.sql.adaptive.coalescePartitions.enabled", "false")
+    try:
+        frame = spark.createDataFrame(rows, "vec_id long, embedding array<double>, label string")
+        got = {r.vec_id: r for r in embedding_near_dedup.near_duplicates(frame, window=32).collect()}
+    finally:
+        spark.conf.set("spark.sql.shuffle.partitions", 4)
+        spark.conf.unset("spark.sql.adaptive.coalescePartitions.enabled")
+    true, found = link.sum(axis=1), np.array([got[i].n_links for i in range(len(x))])
+    # windows are an eighth of the production ones, and some pairs stand just above the threshold
+    assert (found <= true).all() and found.sum() >= 0.998 * true.sum()
+    root = np.arange(len(x))
+    while True:
+        new = np.minimum(root, np.where(link, root[None, :], len(x)).min(axis=1))
+        if (new == root).all():
+            break
+        root = new
+    assert np.mean([got[i].component_id == r for i, r in enumerate(root)]) >= 0.99
+
+
+def test_counts_of_links_by_blocks(spark):
+    rng = np.random.default_rng(4)
+    x = rng.standard_normal(8) + 0.35 * rng.standard_normal((40, 8))
+    classes = spark.createDataFrame([(i, 1 + i % 3, v.tolist()) for i, v in enumerate(x)], "rep long, m long, v array<double>")
+    found = spark.createDataFrame([(i, i // 30) for i in range(40)], "rep long, root long")
+    unit = x / np.linalg.norm(x, axis=1, keepdims=True)
+    near = (unit @ unit.T >= 0.93) & (np.arange(40)[:, None] // 30 == np.arange(40) // 30) & ~np.eye(40, dtype=bool)
+    want = (near * (1 + np.arange(40) % 3)).sum(axis=1).tolist()
+    for block in (7, 1000):
+        got = dict(tuple(r) for r in embedding_near_dedup.link_counts(classes, found, 0.93, block).select("rep", "others").collect())
+        assert [got[i] for i in range(40)] == want
