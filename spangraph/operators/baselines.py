@@ -3,48 +3,53 @@
 from __future__ import annotations
 
 from functools import reduce
+from itertools import count
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from spangraph.operators.detect import communities
-from spangraph.operators.view import ends
+from spangraph.operators.view import connected, ends
 from spangraph.schemas import SpanGraph, View, Window, cut
 
 
-def label_propagation(view: View, rounds: int = 8, weighted: bool = True) -> DataFrame:
+#: Rounds after which propagation is taken not to end.
+LONGEST = 200
+
+
+def label_propagation(view: View, rounds: int | None = None, weighted: bool = True) -> DataFrame:
     """(id, com): each round every vertex takes the label that weighs most among its neighbours (ties: the least).
 
     Weights are ticks of the edges, or one each. Vertices take turns by the
-    parity of a hash, which keeps two halves from swapping labels forever.
+    parity of their id, which keeps two halves from swapping labels forever. Ends
+    after ``rounds``, or when two rounds together change nothing; labels that go
+    round in a circle for ``LONGEST`` rounds are an error.
     """
     w = F.sum("ticks") if weighted else F.count("*")
     near = cut(ends(view.edges.groupBy("src", "dst").agg(F.sum("ticks").alias("ticks"))))
     labels = cut(view.vertices.select("id").distinct().withColumn("com", F.col("id")))
-    for k in range(rounds):
+    still = 0
+    for k in count():
+        if k == rounds or still == 2:
+            return labels
+        if k == LONGEST:
+            raise RuntimeError(f"labels still change after {LONGEST} rounds")
         said = near.join(labels.select(F.col("id").alias("nbr"), "com"), "nbr").groupBy("id", "com").agg(w.alias("w"))
         best = said.groupBy("id").agg(F.max(F.struct("w", (-F.col("com")).alias("neg"))).alias("m")).select("id", (-F.col("m.neg")).alias("new"))
-        turn = F.pmod(F.xxhash64("id"), F.lit(2)) == k % 2
-        labels = cut(labels.join(best, "id", "left").select("id", F.when(turn, F.coalesce("new", "com")).otherwise(F.col("com")).alias("com")))
-    return labels
+        turn = F.pmod("id", F.lit(2)) == k % 2
+        step = cut(labels.join(best, "id", "left").select("id", F.when(turn, F.coalesce("new", "com")).otherwise(F.col("com")).alias("com"), F.col("com").alias("old")))
+        still = still + 1 if step.where("com <> old").isEmpty() else 0
+        labels = step.select("id", "com")
 
 
 def components(view: View) -> DataFrame:
     """(id, com): least id reachable inside the window. Labels jump, so rounds are few."""
-    near = cut(ends(view.edges.select("src", "dst").distinct()))
-    labels = cut(view.vertices.select("id").distinct().withColumn("com", F.col("id")))
-    while True:
-        low = near.join(labels.select(F.col("id").alias("nbr"), F.col("com").alias("c")), "nbr").groupBy("id").agg(F.min("c").alias("c"))
-        step = labels.join(low, "id", "left").select("id", F.least("com", F.coalesce("c", "com")).alias("com"), F.col("com").alias("old"))
-        jump = cut(step.join(step.select(F.col("id").alias("com"), F.col("com").alias("further")), "com", "left").select("id", F.coalesce("further", "com").alias("com"), "old"))
-        labels = jump.select("id", "com")
-        if jump.where("com <> old").isEmpty():
-            return labels
+    return connected(view.vertices, cut(ends(view.edges.select("src", "dst").distinct())))
 
 
-def evolution(g: SpanGraph, windows: list[Window], least: float = 0.3) -> DataFrame:
+def evolution(g: SpanGraph, windows: list[Window], least: float = 0.3, gain: str = "exact", theta: float = 0.01) -> DataFrame:
     """(step, com, next, both, either): communities of successive windows that share members (Jaccard of ``least`` or more)."""
-    found = [communities(g, w, gain="self", max_rounds=2).labels for w in windows]
+    found = [communities(g, w, gain=gain, theta=theta).labels for w in windows]
     out = []
     for k, (a, b) in enumerate(zip(found, found[1:])):
         na, nb = a.groupBy("com").agg(F.count("*").alias("n1")), b.groupBy(F.col("com").alias("next")).agg(F.count("*").alias("n2"))

@@ -21,6 +21,11 @@ class Refined:
     labels: DataFrame
     ppb_sum: int
     trace: list[dict] = field(default_factory=list)
+    converged: bool = False
+
+
+#: Rounds after which refinement is taken not to end.
+LONGEST = 500
 
 
 def scenarios(prep: Prepared, state: DataFrame) -> DataFrame:
@@ -124,23 +129,35 @@ def converged(old: int, new: int, theta: float) -> bool:
     return new <= old if old == 0 else (new - old) < theta * old
 
 
-def refine(prep: Prepared, labels: DataFrame, theta: float = 0.01, gain: str = "exact", outside: str = "strict", max_rounds: int = 12) -> Refined:
-    """Rounds of simultaneous moves until the relative gain falls below theta; the best partition is kept."""
+def refine(prep: Prepared, labels: DataFrame, theta: float = 0.01, gain: str = "exact", outside: str = "strict", max_rounds: int | None = None) -> Refined:
+    """Rounds of simultaneous moves until the relative gain falls below theta; the best partition is kept.
+
+    ``converged`` says whether the theta rule (or a round without moves) ended
+    them, rather than ``max_rounds``. With theta 0 rounds go on while the score
+    doesn't fall; should it stand still for ``LONGEST`` rounds, that is an error.
+    """
     state = cut(cohesion_terms(prep, labels.select("id", "com"), outside))
     total = int(state.agg(F.coalesce(F.sum("ppb"), F.lit(0))).first()[0])
-    best = Refined(state.select("id", "com"), total, [{"round": 0, "ppb_sum": total, "moves": 0}])
-    for k in range(1, max_rounds + 1):
+    count = lambda df: df.select("com").distinct().count()
+    best = Refined(state.select("id", "com"), total, [{"round": 0, "ppb_sum": total, "moves": 0, "communities": count(state)}])
+    k = 0
+    while max_rounds is None or k < max_rounds:
+        k += 1
+        if k > LONGEST:
+            raise RuntimeError(f"no end after {LONGEST} rounds")
         moves = cut(best_moves(move_gains(prep, state, gain, outside)))
         n = moves.count()
         if n == 0:
+            best.converged = True
             break
         state = cut(cohesion_terms(prep, cut(apply_moves(state, moves)), outside))
         new = int(state.agg(F.coalesce(F.sum("ppb"), F.lit(0))).first()[0])
-        best.trace.append({"round": k, "ppb_sum": new, "moves": n})
+        best.trace.append({"round": k, "ppb_sum": new, "moves": n, "communities": count(state)})
         done = converged(total, new, theta)
         if new > best.ppb_sum:
             best.labels, best.ppb_sum = state.select("id", "com"), new
         total = new
         if done:
+            best.converged = True
             break
     return best

@@ -2,13 +2,17 @@
 
 from __future__ import annotations
 
+import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from spangraph.operators.measures import span_clustering
-from spangraph.operators.view import ends
+from spangraph.operators.view import connected, ends
 from spangraph.schemas import Prepared, cut
 
+#: Rounds after which what is left is looked at, and edges (both ways) of a component that one task ends.
+TRY_LOCAL, LOCAL_EDGES = 8, 1 << 20
+
 
 def priorities(prep: Prepared, mode: str = "ranked", seed: int = 0, plan: str = "sweep") -> DataFrame:
     """(id, rank): who becomes a hub first; ranks are structs that compare, all different."""
@@ -20,19 +24,24 @@ def priorities(prep: Prepared, mode: str = "ranked", seed: int = 0, plan: str =
     raise ValueError(mode)
 
 
-def seed_stars(prep: Prepared, mode: str = "ranked", seed: int = 0, max_rounds: int = 64, plan: str = "sweep") -> DataFrame:
+def seed_stars(prep: Prepared, mode: str = "ranked", seed: int = 0, plan: str = "sweep", try_local: int = TRY_LOCAL) -> DataFrame:
     """(id, com, hub): stars whose hub outranks its periphery.
 
     In each round every undecided vertex that outranks its undecided neighbours
     becomes a hub and its neighbours are decided. At the end each of these joins
     its neighbouring hub of highest rank (``mis``: of least id). Vertices without
     edges are stars of one. Communities carry their least member's id.
+
+    A chain of falling ranks decides two vertices a round, so after each
+    ``try_local`` rounds what is left is taken apart into components, and those of
+    at most ``LOCAL_EDGES`` edges are ended by the same rule in a task each.
     """
     rank = cut(priorities(prep, mode, seed, plan))
     edges = ends(prep.view.edges.select("src", "dst").distinct())
     ranked = cut(edges.join(rank.select(F.col("id").alias("nbr"), F.col("rank").alias("nbr_rank")), "nbr").select("id", "nbr", "nbr_rank"))
-    undecided, hubs = rank, None
-    for _ in range(max_rounds):
+    undecided, hubs, rounds = rank, None, 0
+    while True:
+        rounds += 1
         live = ranked.join(undecided.select("id"), "id", "left_semi").join(undecided.select(F.col("id").alias("nbr")), "nbr", "left_semi")
         top = live.groupBy("id").agg(F.max("nbr_rank").alias("top"))
         won = cut(undecided.join(top, "id", "left").where("top is null or rank > top").select("id", "rank"))
@@ -41,8 +50,11 @@ def seed_stars(prep: Prepared, mode: str = "ranked", seed: int = 0, max_rounds:
         undecided = cut(undecided.join(decided, "id", "left_anti"))
         if undecided.isEmpty():
             break
-    else:
-        raise RuntimeError("seeding did not end")
+        if rounds % try_local == 0:
+            more, ended = _end_small(ranked, undecided)
+            hubs, undecided = hubs.unionByName(more), cut(undecided.join(ended, "id", "left_anti"))
+            if undecided.isEmpty():
+                break
     hubs = cut(hubs)
     by = F.max_by("nbr", "nbr_rank") if mode == "ranked" else F.min("nbr")
     rim = ranked.join(hubs.select(F.col("id").alias("nbr")), "nbr", "left_semi").join(hubs.select("id"), "id", "left_anti").groupBy("id").agg(by.alias("hub"))
@@ -51,6 +63,28 @@ def seed_stars(prep: Prepared, mode: str = "ranked", seed: int = 0, max_rounds:
     return cut(stars.join(names, "hub").select("id", "com", "hub"))
 
 
+def _end_small(ranked: DataFrame, undecided: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """(hubs with their rank, decided ids) of the undecided vertices in small components."""
+    ids = undecided.select("id")
+    live = cut(ranked.select("id", "nbr").join(ids, "id", "left_semi").join(ids.withColumnRenamed("id", "nbr"), "nbr", "left_semi"))
+    parts = cut(connected(undecided.select("id"), live))
+    sizes = live.join(parts, "id").groupBy("com").agg(F.count("*").alias("n")).where(F.col("n") <= LOCAL_EDGES)
+    near = live.groupBy("id").agg(F.collect_list("nbr").alias("nbrs"))
+    rows = undecided.select("id", F.col("rank.ppb").alias("r0"), F.col("rank.degree").alias("r1"), F.col("rank.neg").alias("r2")).join(parts, "id").join(sizes.select("com"), "com", "left_semi").join(near, "id", "left")
+
+    def end(group: pd.DataFrame) -> pd.DataFrame:
+        beaten: set[int] = set()
+        won = []
+        for at, nbrs in group.sort_values(["r0", "r1", "r2"], ascending=False)[["id", "nbrs"]].itertuples(index=False):
+            won.append(at not in beaten)
+            if won[-1] and nbrs is not None:
+                beaten.update(nbrs)
+        return group.sort_values(["r0", "r1", "r2"], ascending=False)[["id"]].assign(won=won)
+
+    done = cut(rows.groupBy("com").applyInPandas(end, "id long, won boolean"))
+    return undecided.join(done.where("won").select("id"), "id", "left_semi").select("id", "rank"), done.select("id")
+
+
 def check_stars(prep: Prepared, stars: DataFrame, mode: str = "ranked", seed: int = 0) -> DataFrame:
     """One row with the number of breaches: of hubs that touch, of rims off their hub, of rims with a better hub."""
     rank = priorities(prep, mode, seed)

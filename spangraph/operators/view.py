@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from spangraph.operators.spans import coalesce_spans, observed
-from spangraph.schemas import SpanGraph, View, Window
+from spangraph.schemas import SpanGraph, View, Window, cut
 
 
 def canonical_edges(edges: DataFrame) -> DataFrame:
@@ -114,3 +114,39 @@ def window_views(edges: DataFrame, windows: DataFrame, bin_ticks: int = 8) -> Da
     lo, hi = F.greatest("s", "wlo"), F.least("f", "whi")
     met = e.join(w, "bin").where((lo <= hi) & (F.col("bin") == F.floor(lo / bin_ticks)))
     return met.select("qid", "src", "dst", lo.alias("lo"), hi.alias("hi"), (hi - lo + 1).alias("ticks"))
+
+
+def connected(ids: DataFrame, near: DataFrame) -> DataFrame:
+    """(id, com): the least id reachable over ``near`` (id, nbr, both ways). Labels jump, so rounds are few."""
+    labels = cut(ids.select("id").distinct().withColumn("com", F.col("id")))
+    while True:
+        low = near.join(labels.select(F.col("id").alias("nbr"), F.col("com").alias("c")), "nbr").groupBy("id").agg(F.min("c").alias("c"))
+        step = labels.join(low, "id", "left").select("id", F.least("com", F.coalesce("c", "com")).alias("com"), F.col("com").alias("old"))
+        jump = cut(step.join(step.select(F.col("id").alias("com"), F.col("com").alias("further")), "com", "left").select("id", F.coalesce("further", "com").alias("com"), "old"))
+        labels = jump.select("id", "com")
+        if jump.where("com <> old").isEmpty():
+            return labels
+
+
+def neighbours(view: View) -> DataFrame:
+    """(id, nbrs): the sorted set of each vertex's neighbours in the window, empty if none.
+
+    A hub's set is one row; ``ends`` gives the same as rows.
+    """
+    near = ends(view.edges.select("src", "dst").distinct()).groupBy("id").agg(F.array_sort(F.collect_set("nbr")).alias("nbrs"))
+    return view.vertices.select("id").distinct().join(near, "id", "left").select("id", F.coalesce("nbrs", F.expr("cast(array() as array<bigint>)")).alias("nbrs"))
+
+
+def instances(g: SpanGraph) -> SpanGraph:
+    """Each span of a vertex as a vertex of its own; an edge's span goes to the instances that it meets.
+
+    New ids are ``id * 2**20 + number`` of the span, from 0 in order of time; spans
+    of edges are cut to both instances'.
+    """
+    spans = coalesce_spans(g.vertices.select("id", "s", "f"), ["id"], adjacent=False)
+    v = spans.select("id", (F.shiftleft("id", 20) + F.col("span_no")).alias("own"), F.col("s").alias("vs"), F.col("f").alias("vf"))
+    e = g.edges.select("src", "dst", "s", "f")
+    for end in ("src", "dst"):
+        at = v.select(F.col("id").alias(end), F.col("own").alias(f"{end}_own"), "vs", "vf")
+        e = e.join(at, end).withColumns({"s": F.greatest("s", "vs"), "f": F.least("f", "vf")}).where("s <= f").drop("vs", "vf")
+    return SpanGraph(v.select(F.col("own").alias("id"), F.col("vs").alias("s"), F.col("vf").alias("f")), e.select(F.col("src_own").alias("src"), F.col("dst_own").alias("dst"), "s", "f"))

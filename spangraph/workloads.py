@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from spangraph import oracles as O
 from spangraph.operators import baselines, measures, quality, refine, seeding, spans, triangles, view
-from spangraph.operators.detect import communities
+from spangraph.operators.detect import Communities, communities
 from spangraph.plans import surface
 from spangraph.schemas import Prepared, View, Window
 from spangraph.sources.graphs import BUILDERS, WINDOWS, truth
@@ -99,20 +99,48 @@ add("e05_star_rules_planted", "SELECT 0::BIGINT AS hubs_touching, 0::BIGINT AS r
 add("g06_seeds_only_score_planted", O.query(O.scored(O.stars("planted") + ", lab AS MATERIALIZED (SELECT id, com FROM stars)", "strict"), "SELECT (24 * sum(ppb) // sum(n))::BIGINT AS score_ppb FROM sc"))(lambda s, d: measures.partition_score(p := _prep(s, d, "planted"), seeding.seed_stars(p).select("id", "com")))
 
 # --- moves and whole queries ----------------------------------------------------
+def _from_stars(s: SparkSession, d: str, graph: str, outside: str = "strict") -> tuple[Prepared, DataFrame]:
+    p = _prep(s, d, graph)
+    return p, measures.cohesion_terms(p, seeding.seed_stars(p).select("id", "com"), outside)
+
+
+def _gains(s: SparkSession, d: str, graph: str, gain: str, outside: str = "strict") -> DataFrame:
+    return refine.move_gains(*_from_stars(s, d, graph, outside), gain, outside)
+
+
+def _trace(s: SparkSession, found: Communities) -> DataFrame:
+    """(round, ppb_sum, moves, communities, rel_gain): the rounds, with the relative gain of each in ppb."""
+    rows, before = [], None
+    for x in found.trace:
+        rows.append((x["round"], x["ppb_sum"], x["moves"], x["communities"], (x["ppb_sum"] - before) * 10**9 // before if before else None))
+        before = x["ppb_sum"]
+    return s.createDataFrame(rows, "round long, ppb_sum long, moves long, communities long, rel_gain long")
+
+
+_MOVES = {"f02_remove": "b < 0", "f03_transfer": "b >= 0"}
+for _name, _test in _MOVES.items():
+    for _g, _o in (("coactivity", "strict"), ("trade", "anchored")):
+        add(f"{_name}_gain_{_g}_{_o}", O.query(O.from_stars(_g, _o) + O.gains("0", "exact", _o), f"SELECT v, a, b, gain FROM ga0 WHERE {_test}"))(lambda s, d, g=_g, o=_o, t=_test: _gains(s, d, g, "exact", o).where(t))
 for _k in ("self", "local", "exact"):
-    add(f"f04_best_moves_{_k}_coactivity")(lambda s, d, k=_k: refine.best_moves(refine.move_gains(p := _prep(s, d, "coactivity"), measures.cohesion_terms(p, seeding.seed_stars(p).select("id", "com")), k)))
-add("f05_one_round_trade")(lambda s, d: refine.refine(p := _prep(s, d, "trade"), seeding.seed_stars(p), max_rounds=1).labels)
-for _g in ("coactivity", "sharedlines", "trade"):
-    add(f"g00_communities_{_g}")(lambda s, d, g=_g: communities(BUILDERS[g](s, d), WINDOWS[g], gain="self", max_rounds=6).labels)
-add("g00_communities_planted_exact")(lambda s, d: communities(BUILDERS["planted"](s, d), WINDOWS["planted"], gain="exact", outside="anchored", max_rounds=2).labels)
-add("g01_instant_planted")(lambda s, d: communities(BUILDERS["planted"](s, d), Window(20, 20), gain="self", max_rounds=2).labels)
-add("g02_time_blind_planted")(lambda s, d: communities(BUILDERS["planted"](s, d), WINDOWS["planted"], gain="self", blind=True, max_rounds=2).labels)
-add("g03_weighted_label_propagation_planted")(lambda s, d: baselines.label_propagation(_view(s, d, "planted"), 4, weighted=True))
-add("g10_label_propagation_planted")(lambda s, d: baselines.label_propagation(_view(s, d, "planted"), 4, weighted=False))
+    for _g, _o in (("coactivity", "strict"), ("sharedlines", "anchored")):
+        add(f"f04_best_moves_{_k}_{_g}_{_o}", O.query(O.from_stars(_g, _o) + O.gains("0", _k, _o), "SELECT v, a, b, gain FROM bm0"))(lambda s, d, g=_g, k=_k, o=_o: refine.best_moves(_gains(s, d, g, k, o)))
+add("f05_one_round_coactivity", O.query(O.refined("coactivity", 1), "SELECT id, com FROM lab1"))(lambda s, d: refine.apply_moves((x := _from_stars(s, d, "coactivity"))[1], refine.best_moves(refine.move_gains(*x))))
+#: Rounds written out in SQL for each whole query; they have to be enough at the scale of the check.
+_ROUNDS = {"trade": 8, "sharedlines": 8, "coactivity": 20, "planted": 12, "turns": 1}
+for _g, _n in _ROUNDS.items():
+    add(f"g00_communities_{_g}", O.query(O.refined(_g, _n), "SELECT id, com FROM best"))(lambda s, d, g=_g: communities(BUILDERS[g](s, d), WINDOWS[g]).labels)
+for _g, _k, _o in (("trade", "self", "strict"), ("sharedlines", "local", "anchored"), ("planted", "exact", "anchored")):
+    add(f"g00_communities_{_g}_{_k}_{_o}", O.query(O.refined(_g, 20, _k, _o), "SELECT id, com FROM best"))(lambda s, d, g=_g, k=_k, o=_o: communities(BUILDERS[g](s, d), WINDOWS[g], gain=k, outside=o).labels)
+add("g01_instant_planted", O.query(O.refined("planted", 12, win=Window(20, 20)), "SELECT id, com FROM best"))(lambda s, d: communities(BUILDERS["planted"](s, d), Window(20, 20)).labels)
+add("g02_time_blind_planted", O.query(O.refined("planted", 12, blind=True), "SELECT id, com FROM best"))(lambda s, d: communities(BUILDERS["planted"](s, d), WINDOWS["planted"], blind=True).labels)
+for _name, _w in (("g03_weighted_label_propagation", True), ("g10_label_propagation", False)):
+    add(f"{_name}_sharedlines", O.query(O.propagated("sharedlines", _w), "SELECT id, com FROM lab"))(lambda s, d, w=_w: baselines.label_propagation(_view(s, d, "sharedlines"), weighted=w))
 add("g09_components_sharedlines", "WITH RECURSIVE " + O.view("sharedlines") + """,
 reach(x, y) AS (SELECT id, nbr FROM nb UNION SELECT reach.x, nb.nbr FROM reach JOIN nb ON nb.id = reach.y)
 SELECT id, min(com) AS com FROM (SELECT id, id AS com FROM vv UNION ALL SELECT x, y FROM reach) GROUP BY id""")(lambda s, d: baselines.components(_view(s, d, "sharedlines")))
-add("g08_evolution_trade")(lambda s, d: baselines.evolution(BUILDERS["trade"](s, d), [Window(13, 18), Window(19, 24), Window(25, 30)]))
+_STEPS = [Window(13, 18), Window(19, 24), Window(25, 30)]
+_MATCH = "SELECT {k}::BIGINT AS step, p.com, q.com AS next, count(*) AS both, any_value(n1) + any_value(n2) - count(*) AS either FROM c{k} p JOIN c{j} q USING (id) JOIN (SELECT com, count(*) AS n1 FROM c{k} GROUP BY com) a ON a.com = p.com JOIN (SELECT com, count(*) AS n2 FROM c{j} GROUP BY com) b ON b.com = q.com GROUP BY p.com, q.com HAVING count(*) >= 0.3 * (any_value(n1) + any_value(n2) - count(*))"
+add("g08_evolution_trade", "WITH " + ", ".join(f"c{k} AS MATERIALIZED ({O.query(O.refined('trade', 8, win=w), 'SELECT id, com FROM best')})" for k, w in enumerate(_STEPS)) + " " + " UNION ALL ".join(_MATCH.format(k=k, j=k + 1) for k in range(2)))(lambda s, d: baselines.evolution(BUILDERS["trade"](s, d), _STEPS))
 
 # --- measures --------------------------------------------------------------------
 for _g in ("coactivity", "coorder"):
@@ -135,7 +163,8 @@ SELECT round(sum(coalesce(w, 0) / m - (k / (2 * m)) * (k / (2 * m))), 9) AS modu
 add("h12_conductance_nation", O.query(O.view("planted") + O.NATIONS, """, x AS (SELECT a.com AS ca, b.com AS cb, ticks FROM ve JOIN lab a ON a.id = src JOIN lab b ON b.id = dst),
 y AS (SELECT ca AS com, ticks, ca <> cb AS out FROM x UNION ALL SELECT cb, ticks, ca <> cb FROM x), t AS (SELECT sum(ticks) AS v FROM y)
 SELECT com, sum(ticks) FILTER (WHERE out)::BIGINT AS cut, sum(ticks)::BIGINT AS volume, round(sum(ticks) FILTER (WHERE out) / least(sum(ticks), any_value(v) - sum(ticks)), 9) AS conductance FROM y, t GROUP BY com"""))(lambda s, d: quality.conductance(v := _view(s, d, "planted"), truth(s, d).join(v.vertices.select("id"), "id", "left_semi")))
-add("h01_trace_trade")(lambda s, d: s.createDataFrame([(x["round"], x["ppb_sum"], x["moves"]) for x in communities(BUILDERS["trade"](s, d), WINDOWS["trade"], max_rounds=3).trace], "round long, ppb_sum long, moves long"))
+for _g in ("trade", "planted"):
+    add(f"h01_trace_{_g}", O.query(O.refined(_g, _ROUNDS[_g]), "SELECT k::BIGINT AS round, t::BIGINT AS ppb_sum, moves, coms AS communities, ((t - lag(t) OVER (ORDER BY k)) * 1000000000 // nullif(lag(t) OVER (ORDER BY k), 0))::BIGINT AS rel_gain FROM tr"))(lambda s, d, g=_g: _trace(s, communities(BUILDERS[g](s, d), WINDOWS[g])))
 
 # --- streams over events -----------------------------------------------------------
 add("j44_stream_tumbling_counts", "SELECT event_type, CAST(date_trunc('day', ts) AS TIMESTAMP) AS day, count(*) AS n FROM events GROUP BY 1, 2")(streams.daily_counts)
