@@ -36,6 +36,7 @@ def main() -> None:
         "clustering_planted": lambda: measures.span_clustering(measures.prepare(view("planted"))),
         "seeds_planted": lambda: seeding.seed_stars(measures.prepare(view("planted"))),
         "communities_sharedlines": lambda: communities(BUILDERS["sharedlines"](spark, sf), WINDOWS["sharedlines"], gain="self", max_rounds=4).labels,
+        "communities_sharedlines_exact": lambda: communities(BUILDERS["sharedlines"](spark, sf), WINDOWS["sharedlines"]).labels,
     }
     try:
         from spangraph.llm.queries import QUERIES

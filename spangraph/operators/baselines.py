@@ -13,17 +13,17 @@ from spangraph.operators.view import connected, ends
 from spangraph.schemas import SpanGraph, View, Window, cut
 
 
-#: Rounds after which propagation is taken not to end.
-LONGEST = 200
+#: Most rounds of label propagation.
+ROUNDS = 20
 
 
-def label_propagation(view: View, rounds: int | None = None, weighted: bool = True) -> DataFrame:
+def label_propagation(view: View, rounds: int = ROUNDS, weighted: bool = True) -> DataFrame:
     """(id, com): each round every vertex takes the label that weighs most among its neighbours (ties: the least).
 
     Weights are ticks of the edges, or one each. Vertices take turns by the
-    parity of their id, which keeps two halves from swapping labels forever. Ends
-    after ``rounds``, or when two rounds together change nothing; labels that go
-    round in a circle for ``LONGEST`` rounds are an error.
+    parity of their id, which keeps two halves from swapping labels; still, some
+    graphs go round in a circle. Ends when two rounds together change nothing, or
+    after ``rounds``.
     """
     w = F.sum("ticks") if weighted else F.count("*")
     near = cut(ends(view.edges.groupBy("src", "dst").agg(F.sum("ticks").alias("ticks"))))
@@ -32,8 +32,6 @@ def label_propagation(view: View, rounds: int | None = None, weighted: bool = Tr
     for k in count():
         if k == rounds or still == 2:
             return labels
-        if k == LONGEST:
-            raise RuntimeError(f"labels still change after {LONGEST} rounds")
         said = near.join(labels.select(F.col("id").alias("nbr"), "com"), "nbr").groupBy("id", "com").agg(w.alias("w"))
         best = said.groupBy("id").agg(F.max(F.struct("w", (-F.col("com")).alias("neg"))).alias("m")).select("id", (-F.col("m.neg")).alias("new"))
         turn = F.pmod("id", F.lit(2)) == k % 2

@@ -142,3 +142,13 @@ def exchange_cost(view: View) -> DataFrame:
     wedges = deg.agg(F.coalesce(F.sum(F.expr("degree * (degree - 1) div 2")), F.lit(0)).alias("wedges"))
     up = orient(view).select("x", "y").distinct().groupBy("x").agg(F.count("*").alias("k")).agg(F.coalesce(F.sum(F.expr("k * (k - 1) div 2")), F.lit(0)).alias("oriented_wedges"))
     return sent.crossJoin(wedges).crossJoin(up)
+
+
+def exchange_skew(view: View) -> DataFrame:
+    """One row: most entries that one vertex receives, and all, both ways and from low to high degree."""
+    deg = window_degree(view)
+    up = orient(view).select("x", "y").distinct().join(deg.select(F.col("id").alias("x"), F.col("degree").alias("dx")), "x").join(deg.select(F.col("id").alias("y"), F.col("degree").alias("dy")), "y")
+    zero = F.lit(0).cast("long")
+    turned = F.explode(F.array(F.struct(F.col("y").alias("id"), F.col("dx").alias("two"), F.col("dx").alias("one")), F.struct(F.col("x").alias("id"), F.col("dy").alias("two"), zero.alias("one"))))
+    got = up.select(turned.alias("r")).groupBy("r.id").agg(F.sum("r.two").alias("two"), F.sum("r.one").alias("one"))
+    return got.agg(F.max("two").alias("most_two_way"), F.max("one").alias("most_one_way"), F.sum("two").alias("all_two_way"), F.sum("one").alias("all_one_way"))

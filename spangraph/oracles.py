@@ -38,6 +38,10 @@ e0 AS (SELECT * FROM (SELECT src, dst, greatest(a.s, b.s) AS s, least(a.f, b.f)
   min({_MONTH.format('l_shipdate')}) AS s, max({_MONTH.format('l_shipdate')}) AS f
 FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey JOIN supplier ON l_suppkey = s_suppkey
 WHERE l_quantity >= 49 AND c_nationkey <> s_nationkey GROUP BY 1, 2), """ + _HULL,
+    "coclients": f"""c AS (SELECT DISTINCT l_partkey AS p, {_MONTH.format('o_orderdate')} AS m, o_custkey AS c FROM lineitem JOIN orders ON l_orderkey = o_orderkey),
+e0 AS (SELECT a.c AS src, b.c AS dst, min(a.m) AS s, max(a.m) AS f FROM c a JOIN c b ON a.p = b.p AND a.m = b.m AND a.c < b.c GROUP BY 1, 2), """ + _HULL,
+    "suppliers": f"""l AS (SELECT l_orderkey AS o, l_suppkey AS k, {_MONTH.format('l_shipdate')} AS m FROM lineitem),
+e0 AS (SELECT a.k AS src, b.k AS dst, min(least(a.m, b.m)) AS s, max(greatest(a.m, b.m)) AS f FROM l a JOIN l b ON a.o = b.o AND a.k < b.k GROUP BY 1, 2 HAVING count(*) >= 22), """ + _HULL,
     "turns": "t AS (SELECT DISTINCT conv_id * 100 + turn AS id, turn FROM conversations), e0 AS (SELECT a.id AS src, b.id AS dst, a.turn AS s, a.turn + 1 AS f FROM t a JOIN t b ON a.id + 1 = b.id), " + _HULL,
 }
 
@@ -173,7 +177,7 @@ tr AS MATERIALIZED (SELECT k, t, moves, coms FROM en WHERE (SELECT bool_or(over)
 best AS MATERIALIZED (SELECT id, com FROM ({labels}) WHERE k = (SELECT k FROM tr ORDER BY t DESC, k LIMIT 1))"""
 
 
-def propagated(graph: str, weighted: bool, rounds: int = 40) -> str:
+def propagated(graph: str, weighted: bool, rounds: int = 20) -> str:
     """On to lab(id, com) by label propagation; rounds after nothing changes change nothing."""
     w = "sum(hi - lo + 1)" if weighted else "count(*)"
     sql = view(graph) + ",\nne AS MATERIALIZED (SELECT id, nbr, min(lo) AS lo, min(lo) + sum(hi - lo + 1) - 1 AS hi FROM nb GROUP BY id, nbr), l0 AS MATERIALIZED (SELECT DISTINCT id, id AS com FROM vv)"

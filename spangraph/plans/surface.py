@@ -138,3 +138,10 @@ def _(s, d):
     register(s)
     life(s, d).createOrReplaceTempView("spangraph_life")
     return s.sql("SELECT t.tick, count(*) AS alive FROM spangraph_life, LATERAL explode_ticks(s, f) t GROUP BY t.tick")
+
+
+add("j15_theta_join", f"WITH {_LIFE}, w AS (SELECT q AS qid, 7 * q AS p FROM range(12) t(q)) SELECT qid, count(*) AS alive FROM w JOIN life ON p BETWEEN s AND f GROUP BY qid")(lambda s, d: F.broadcast(s.range(12).select(F.col("id").alias("qid"), (7 * F.col("id")).alias("p"))).join(life(s, d), F.expr("p between s and f")).groupBy("qid").agg(F.count("*").alias("alive")))
+add("j19_cross_join", "SELECT r_name, k FROM region, (VALUES ('a'), ('b')) t(k)")(lambda s, d: T(s, d, "region").select("r_name").crossJoin(F.broadcast(s.createDataFrame([("a",), ("b",)], "k string"))))
+add("j33_top", "SELECT c_custkey, c_acctbal FROM customer ORDER BY c_acctbal DESC, c_custkey LIMIT 20 OFFSET 5")(lambda s, d: T(s, d, "customer").select("c_custkey", "c_acctbal").orderBy(F.desc("c_acctbal"), "c_custkey").offset(5).limit(20))
+add("j38_math", "SELECT p_partkey, abs(p_size - 25)::BIGINT AS a, round(sqrt(p_size), 9) AS r, floor(p_retailprice)::BIGINT AS f, ceil(p_retailprice)::BIGINT AS c, (p_size % 7)::BIGINT AS m, (p_size // 7)::BIGINT AS q, round(ln(p_size), 9) AS l FROM part")(lambda s, d: T(s, d, "part").select("p_partkey", F.abs(F.col("p_size") - 25).cast("long").alias("a"), F.round(F.sqrt("p_size"), 9).alias("r"), F.floor("p_retailprice").alias("f"), F.ceil("p_retailprice").alias("c"), F.pmod("p_size", F.lit(7)).cast("long").alias("m"), F.expr("p_size div 7").alias("q"), F.round(F.log("p_size"), 9).alias("l")))
+add("j40_maps", "SELECT n_regionkey::BIGINT AS r, count(*) AS n, sum(length(n_name))::BIGINT AS letters FROM nation GROUP BY 1")(lambda s, d: T(s, d, "nation").groupBy(F.col("n_regionkey").cast("long").alias("r")).agg(F.map_from_entries(F.collect_list(F.struct("n_nationkey", F.length("n_name").cast("long").alias("k")))).alias("m")).select("r", F.size(F.map_keys("m")).cast("long").alias("n"), F.aggregate(F.map_values("m"), F.lit(0).cast("long"), lambda a, x: a + x).alias("letters")))

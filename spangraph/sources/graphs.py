@@ -10,7 +10,7 @@ from spangraph.operators.view import hull_vertices
 from spangraph.schemas import SpanGraph, Window
 from spangraph.sources.tables import read_table
 
-WINDOWS = {"coactivity": Window(6, 20), "coactivity_runs": Window(6, 20), "planted": Window(13, 36), "coorder": Window(37, 48), "sharedlines": Window(10, 20), "trade": Window(13, 36), "turns": Window(1, 4)}
+WINDOWS = {"coactivity": Window(6, 20), "coactivity_runs": Window(6, 20), "planted": Window(13, 36), "coorder": Window(37, 48), "sharedlines": Window(10, 20), "trade": Window(13, 36), "turns": Window(1, 4), "coclients": Window(1, 96), "suppliers": Window(37, 48)}
 
 
 def month(ts: str) -> Column:
@@ -42,15 +42,27 @@ def coactivity_runs(spark: SparkSession, folder: str) -> SpanGraph:
     return SpanGraph(hull_vertices(e), e)
 
 
-def planted(spark: SparkSession, folder: str) -> SpanGraph:
-    """Customers: dense inside a nation, sparse across; the nation is the truth."""
+def planted(spark: SparkSession, folder: str, by_residue: bool | None = None) -> SpanGraph:
+    """Customers: dense inside a nation, sparse across; the nation is the truth.
+
+    Partners inside a nation are those whose residue of a hash is small. Where few
+    residues count, each customer asks for its partners' residues by an equi-join;
+    where many do, nations are small enough to try all pairs.
+    """
     c = read_table(spark, folder, "customer").select(F.col("c_custkey").alias("id"), F.col("c_nationkey").alias("n"))
     n = c.count()
     life = read_table(spark, folder, "orders").groupBy(F.col("o_custkey").alias("id")).agg(F.min(month("o_orderdate")).alias("s"), F.max(month("o_orderdate")).alias("f"))
     c = c.join(life, "id")
     a, b = c.select(*(F.col(x).alias(f"a_{x}") for x in c.columns)), c.select(*(F.col(x).alias(f"b_{x}") for x in c.columns))
     h = lambda x, y: 7919 * F.col(x) + 104729 * F.col(y)
-    intra = a.join(b, F.col("a_n") == F.col("b_n")).where((F.col("a_id") < F.col("b_id")) & (F.pmod(h("a_id", "b_id"), F.lit(100_000)) < min(100_000, 30_000_000 // max(1, n))))
+    limit = min(100_000, 30_000_000 // max(1, n))
+    if limit * 25 < n if by_residue is None else by_residue:
+        turn = pow(104729, -1, 100_000)
+        want = F.explode(F.transform(F.sequence(F.lit(0), F.lit(max(0, limit - 1))), lambda r: F.pmod(turn * F.pmod(r - 7919 * F.col("a_id"), F.lit(100_000)), F.lit(100_000))))
+        met = a.withColumn("rest", want).join(b.withColumn("rest", F.pmod("b_id", F.lit(100_000))), "rest").where("a_n = b_n") if limit else a.join(b, F.lit(False))
+        intra = met.where("a_id < b_id")
+    else:
+        intra = a.join(b, F.col("a_n") == F.col("b_n")).where((F.col("a_id") < F.col("b_id")) & (F.pmod(h("a_id", "b_id"), F.lit(100_000)) < limit))
     cross = a.withColumn("b_id0", F.pmod(7919 * F.col("a_id") + 104729, F.lit(max(1, n)))).join(b, F.col("b_id0") == F.col("b_id")).where("a_n <> b_n")
     pairs = intra.select("a_id", "b_id", "a_s", "a_f", "b_s", "b_f").unionByName(cross.select("a_id", "b_id", "a_s", "a_f", "b_s", "b_f"))
     e = pairs.select(F.least("a_id", "b_id").alias("src"), F.greatest("a_id", "b_id").alias("dst"), F.greatest("a_s", "b_s").alias("s0"), F.least("a_f", "b_f").alias("f0")).distinct()
@@ -97,7 +109,25 @@ def turns(spark: SparkSession, folder: str) -> SpanGraph:
     return SpanGraph(hull_vertices(e), e)
 
 
-BUILDERS = {"coactivity": coactivity, "coactivity_runs": coactivity_runs, "planted": planted, "coorder": coorder, "sharedlines": sharedlines, "trade": trade, "turns": turns}
+def coclients(spark: SparkSession, folder: str) -> SpanGraph:
+    """Customers who ordered one part in one month."""
+    l = read_table(spark, folder, "lineitem").select(F.col("l_orderkey").alias("o"), F.col("l_partkey").alias("p"))
+    o = read_table(spark, folder, "orders").select(F.col("o_orderkey").alias("o"), F.col("o_custkey").alias("c"), month("o_orderdate").alias("m"))
+    c = l.join(o, "o").select("p", "m", "c").distinct()
+    e = c.withColumnRenamed("c", "src").join(c.withColumnRenamed("c", "dst"), ["p", "m"]).where("src < dst").groupBy("src", "dst").agg(F.min("m").alias("s"), F.max("m").alias("f"))
+    return SpanGraph(hull_vertices(e), e)
+
+
+def suppliers(spark: SparkSession, folder: str, least: int = 22) -> SpanGraph:
+    """Suppliers that meet in so many pairs of lines of one order, or more: edges that last."""
+    l = read_table(spark, folder, "lineitem").select("l_orderkey", F.col("l_suppkey").alias("k"), month("l_shipdate").alias("m"))
+    a, b = l.select("l_orderkey", F.col("k").alias("src"), F.col("m").alias("m1")), l.select("l_orderkey", F.col("k").alias("dst"), F.col("m").alias("m2"))
+    e = a.join(b, "l_orderkey").where("src < dst").groupBy("src", "dst").agg(F.count("*").alias("n"), F.min(F.least("m1", "m2")).alias("s"), F.max(F.greatest("m1", "m2")).alias("f"))
+    e = e.where(F.col("n") >= least).drop("n")
+    return SpanGraph(hull_vertices(e), e)
+
+
+BUILDERS = {"coclients": coclients, "suppliers": suppliers, "coactivity": coactivity, "coactivity_runs": coactivity_runs, "planted": planted, "coorder": coorder, "sharedlines": sharedlines, "trade": trade, "turns": turns}
 
 
 def truth(spark: SparkSession, folder: str) -> DataFrame:

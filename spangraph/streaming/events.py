@@ -38,10 +38,10 @@ def daily_counts(spark: SparkSession, folder: str) -> DataFrame:
 
 
 def session_spans(spark: SparkSession, folder: str, gap: str = "6 hours") -> DataFrame:
-    """(user_id, s, f): sessions of each user as spans of whole hours since the epoch."""
+    """(user_id, s, f, events): sessions of each user as spans of whole hours since the epoch; those still open when the stream ends too."""
     w = stream_events(spark, folder).withWatermark("ts", "1 day").groupBy("user_id", F.session_window("ts", gap).alias("w")).agg(F.count("*").alias("events"))
     hour = lambda c: F.floor(F.unix_timestamp(c) / 3600).cast("long")
-    return drain(w.select("user_id", hour("w.start").alias("s"), hour("w.end").alias("f"), "events"))
+    return drain(w.select("user_id", hour("w.start").alias("s"), hour("w.end").alias("f"), "events"), "complete")
 
 
 def distinct_events(spark: SparkSession, folder: str) -> DataFrame:

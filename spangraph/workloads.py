@@ -11,7 +11,7 @@ from spangraph import oracles as O
 from spangraph.operators import baselines, measures, quality, refine, seeding, spans, triangles, view
 from spangraph.operators.detect import Communities, communities
 from spangraph.plans import surface
-from spangraph.schemas import Prepared, View, Window
+from spangraph.schemas import Prepared, SpanGraph, View, Window
 from spangraph.sources.graphs import BUILDERS, WINDOWS, truth
 from spangraph.streaming import events as streams
 
@@ -58,6 +58,14 @@ add("a09_cover_ticks_runs", O.query(O.GRAPHS["coactivity_runs"], "SELECT src, co
 add("a10_coalesce_spans_users", O.query(O.GRAPHS["coactivity_runs"], """, tk AS (SELECT DISTINCT src, unnest(range(s, f + 1)) AS k FROM e0), g AS (SELECT *, k - row_number() OVER (PARTITION BY src ORDER BY k) AS i FROM tk)
 SELECT src, row_number() OVER (PARTITION BY src ORDER BY min(k)) - 1 AS span_no, min(k) AS s, max(k) AS f FROM g GROUP BY src, i"""))(lambda s, d: spans.coalesce_spans(BUILDERS["coactivity_runs"](s, d).edges.select("src", F.col("s").cast("long").alias("s"), F.col("f").cast("long").alias("f")), ["src"]))
 add("b02_validate_planted", O.query(O.GRAPHS["planted"], "SELECT src, dst, e0.s, e0.f FROM e0 JOIN v0 a ON a.id = src JOIN v0 b ON b.id = dst WHERE e0.s < greatest(a.s, b.s) OR e0.f > least(a.f, b.f)"))(lambda s, d: view.validate_history(BUILDERS["planted"](s, d)))
+_late = lambda s, d: SpanGraph((g := BUILDERS["planted"](s, d)).vertices, g.edges.select("src", "dst", "s", (F.col("f") + 5).alias("f")))
+_LATE = O.GRAPHS["planted"] + ", late AS (SELECT src, dst, e0.s, e0.f + 5 AS f, greatest(a.s, b.s) AS low, least(a.f, b.f) AS high FROM e0 JOIN v0 a ON a.id = src JOIN v0 b ON b.id = dst)"
+add("b02_validate_outliving", O.query(_LATE, "SELECT src, dst, s, f FROM late WHERE s < low OR f > high"))(lambda s, d: view.validate_history(_late(s, d)))
+add("b02_clip_outliving", O.query(_LATE, "SELECT src, dst, greatest(s, low) AS s, least(f, high) AS f FROM late WHERE greatest(s, low) <= least(f, high)"))(lambda s, d: view.validate_history(_late(s, d), "clip").edges)
+add("b08_neighbours_sharedlines", O.query(O.view("sharedlines"), "SELECT vv.id, coalesce(string_agg(nbr::VARCHAR, ',' ORDER BY nbr), '') AS nbrs FROM vv LEFT JOIN (SELECT DISTINCT id, nbr FROM nb) n ON n.id = vv.id GROUP BY vv.id"))(lambda s, d: view.neighbours(_view(s, d, "sharedlines")).select("id", F.array_join("nbrs", ",").alias("nbrs")))
+add("a06_triangle_presence_planted", O.query(O.counted("planted"), f"SELECT a, b, c, hi - lo + 1 AS ticks, (hi - lo + 1) / {WINDOWS['planted'].ticks}.0::DOUBLE AS ratio FROM tri"))(lambda s, d: triangles.triangles(_view(s, d, "planted")).select("a", "b", "c", "ticks", (F.col("ticks") / WINDOWS["planted"].ticks).alias("ratio")))
+add("a11_left_open_borders", O.query(O.GRAPHS["planted"], "SELECT src, dst, CASE WHEN s = f THEN s ELSE s + 1 END AS s, f FROM e0"))(lambda s, d: (e := BUILDERS["planted"](s, d).edges).select("src", "dst", *(c.alias(n) for n, c in zip("sf", spans.to_closed(F.col("s"), F.col("f"), "left_open")))))
+add("a12_month_ticks_of_orders", "SELECT o_orderkey, ((year(o_orderdate) - 1995) * 12 + month(o_orderdate) - 1)::BIGINT AS m, date_diff('day', DATE '1995-01-01', CAST(o_orderdate AS DATE))::BIGINT AS d FROM orders")(lambda s, d: s.read.parquet(f"{d}/orders.parquet").select("o_orderkey", spans.to_ticks(F.col("o_orderdate"), "month", "1995-01-01").alias("m"), spans.to_ticks(F.col("o_orderdate"), "day", "1995-01-01").alias("d")))
 add("b05_routing_pack_coactivity", O.query(O.GRAPHS["coactivity"], "SELECT id, count(*) AS entries, sum(s2)::BIGINT AS starts FROM (SELECT src AS id, s AS s2 FROM e0 UNION ALL SELECT dst, s FROM e0) GROUP BY id"))(lambda s, d: view.pack_routing(BUILDERS["coactivity"](s, d)).select("id", F.size("nbrs").cast("long").alias("entries"), F.aggregate("nbrs", F.lit(0).cast("long"), lambda a, n: a + n["s"]).alias("starts")))
 add("b07_routing_window_coactivity", O.query(O.view("coactivity"), "SELECT vv.id, count(nbr) AS entries FROM vv LEFT JOIN nb USING (id) GROUP BY vv.id"))(lambda s, d: view.routing_in_window(view.pack_routing(BUILDERS["coactivity"](s, d)), WINDOWS["coactivity"]).select("id", F.size("nbrs").cast("long").alias("entries")))
 add("b11_snapshot_planted", O.query(O.GRAPHS["planted"], "SELECT src, dst, 20::BIGINT AS lo, 20::BIGINT AS hi, 1::BIGINT AS ticks FROM e0 WHERE s <= 20 AND f >= 20"))(lambda s, d: view.snapshot(BUILDERS["planted"](s, d), 20).edges)
@@ -166,9 +174,36 @@ SELECT com, sum(ticks) FILTER (WHERE out)::BIGINT AS cut, sum(ticks)::BIGINT AS
 for _g in ("trade", "planted"):
     add(f"h01_trace_{_g}", O.query(O.refined(_g, _ROUNDS[_g]), "SELECT k::BIGINT AS round, t::BIGINT AS ppb_sum, moves, coms AS communities, ((t - lag(t) OVER (ORDER BY k)) * 1000000000 // nullif(lag(t) OVER (ORDER BY k), 0))::BIGINT AS rel_gain FROM tr"))(lambda s, d, g=_g: _trace(s, communities(BUILDERS[g](s, d), WINDOWS[g])))
 
+@add("h08_skew_coorder", O.query(O.view("coorder"), """, e AS (SELECT DISTINCT src, dst, a.degree AS d1, b.degree AS d2 FROM ve JOIN deg a ON a.id = src JOIN deg b ON b.id = dst),
+r AS (SELECT dst AS id, d1 AS got, (d1, src) < (d2, dst) AS up FROM e UNION ALL SELECT src, d2, (d2, dst) < (d1, src) FROM e),
+q AS (SELECT id, sum(got) AS two, coalesce(sum(got) FILTER (WHERE up), 0) AS one FROM r GROUP BY id)
+SELECT max(two)::BIGINT AS most_two_way, max(one)::BIGINT AS most_one_way, sum(two)::BIGINT AS all_two_way, sum(one)::BIGINT AS all_one_way FROM q"""))
+def _skew(s: SparkSession, d: str) -> DataFrame:
+    return triangles.exchange_skew(_view(s, d, "coorder"))
+
+
+_THETAS = (0.2, 0.1, 0.05, 0.01, 0.0)
+
+
+@add("w13_theta_sweep_sharedlines", O.query(O.refined("sharedlines", 8, theta=0.0), f""", th AS (SELECT * FROM (VALUES {', '.join(f'({x}::DOUBLE)' for x in _THETAS)}) x(theta)),
+ov AS (SELECT theta, k, t, moves, k > 0 AND (moves = 0 OR CASE WHEN p = 0 THEN t <= p ELSE t - p < theta * p END) AS over FROM (SELECT *, lag(t) OVER (ORDER BY k) AS p FROM al), th),
+lst AS (SELECT theta, min(k) AS k FROM ov WHERE over GROUP BY theta)
+SELECT ov.theta, max(ov.k) FILTER (WHERE ov.k = 0 OR moves > 0)::BIGINT AS rounds, max(t)::BIGINT AS best FROM ov JOIN lst ON lst.theta = ov.theta AND ov.k <= lst.k GROUP BY ov.theta"""))
+def _theta_sweep(s: SparkSession, d: str) -> DataFrame:
+    """(theta, rounds, best): what each threshold comes to; all share the rounds that theta 0 goes through."""
+    trace = [x["ppb_sum"] for x in communities(BUILDERS["sharedlines"](s, d), WINDOWS["sharedlines"], theta=0.0).trace]
+    rows = []
+    for theta in _THETAS:
+        last = next((k for k in range(1, len(trace)) if refine.converged(trace[k - 1], trace[k], theta)), len(trace) - 1)
+        rows.append((theta, last, max(trace[: last + 1])))
+    return s.createDataFrame(rows, "theta double, rounds long, best long")
+
+
 # --- streams over events -----------------------------------------------------------
 add("j44_stream_tumbling_counts", "SELECT event_type, CAST(date_trunc('day', ts) AS TIMESTAMP) AS day, count(*) AS n FROM events GROUP BY 1, 2")(streams.daily_counts)
-add("j45_stream_session_spans")(streams.session_spans)
+add("j45_stream_session_spans", """WITH e AS (SELECT user_id, ts, CASE WHEN ts - lag(ts) OVER w > INTERVAL 6 HOUR THEN 1 ELSE 0 END AS fresh FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts)),
+g AS (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS k FROM e)
+SELECT user_id, floor(epoch(min(ts)) / 3600)::BIGINT AS s, floor(epoch(max(ts) + INTERVAL 6 HOUR) / 3600)::BIGINT AS f, count(*) AS events FROM g GROUP BY user_id, k""")(streams.session_spans)
 add("j47_stream_distinct_events", "SELECT count(DISTINCT event_id) AS n FROM events")(streams.distinct_events)
 add("j49_stream_stream_join", """SELECT v.event_id AS view_id, p.event_id AS purchase_id FROM events v JOIN events p ON v.user_id = p.user_id AND p.ts BETWEEN v.ts AND v.ts + INTERVAL 1 HOUR
 WHERE v.event_type = 'view' AND p.event_type = 'purchase'""")(streams.view_then_purchase)
