@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from spangraph.llm.common import settle, ship, small
+from spangraph.llm.common import lean, settle, ship, small
 from spangraph.llm.tokens import encoder
 
 #: Pieces that are packed together.
@@ -177,7 +177,7 @@ def pieces(docs: DataFrame, vocabulary: str, end_id: int, size: int, id_col: str
     places = [F.col(c).cast("long").alias(c) for c in PLACE if c in docs.columns]
     rows = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text"), *places)
     schema = "id long, piece int, start long, length long, ids_crc32 long" + (", place_file long, place_row long" if places else "")
-    return rows.mapInArrow(run, schema).withColumnRenamed("id", id_col)
+    return rows.mapInArrow(lean(run, vocabulary=True), schema).withColumnRenamed("id", id_col)
 
 
 def packed(docs: DataFrame, vocabulary: str, end_id: int = 1, size: int = 4096, group: int = GROUP, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

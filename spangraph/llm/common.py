@@ -6,16 +6,21 @@ table in the folder the cluster names in ``spark.checkpoint.dir``.
 
 from __future__ import annotations
 
+import ctypes
 import io
 import re
 import tempfile
 import uuid
 import zipfile
+from collections.abc import Callable, Iterator
 from pathlib import Path
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from spangraph.llm.tokens import forget
+
 #: Width of an id bucket. A bucket holds at most this many distinct ids, so a
 #: window over one bucket is bounded whatever the table's size.
 ID_BUCKET = 512
@@ -50,6 +55,36 @@ def ship(spark: SparkSession) -> None:
     sc._spangraph_shipped = True
 
 
+def give_back() -> None:
+    """Give memory that this process has freed back to the system."""
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim is not None:
+        trim(0)
+
+
+Batches = Iterator[pa.RecordBatch]
+
+
+def lean(run: Callable[[Batches], Batches], vocabulary: bool = False) -> Callable[[Batches], Batches]:
+    """``run`` for ``mapInArrow``, in a worker that keeps no more than it needs between tasks.
+
+    Workers are reused from stage to stage, beside a JVM that keeps its heap. What
+    a task has freed goes back at its end, and vocabularies go when a worker turns
+    to a task that uses none (without ``vocabulary``).
+    """
+
+    def over(batches: Batches) -> Batches:
+        if not vocabulary:
+            forget()
+        try:
+            yield from run(batches)
+        finally:
+            give_back()
+
+    return over
+
+
 def shared_dir(spark: SparkSession) -> str:
     """The folder all executors share, as the session names it.
 

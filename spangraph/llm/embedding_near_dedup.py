@@ -31,7 +31,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql.pandas.types import to_arrow_type
 
-from spangraph.llm.common import settle, ship
+from spangraph.llm.common import lean, settle, ship
 from spangraph.llm.components import components
 
 #: Least cosine of a link.
@@ -264,16 +264,16 @@ def links(classes: DataFrame, threshold: float, passes: int, window: int) -> Dat
     """(a, b): links that the passes find over distinct vectors (label, rep, v), those of a spanning forest in each task."""
     label = classes.schema["label"].dataType
     centres = {r["dim"]: np.array(r["c"]) for r in _centres(classes)}
-    coded = classes.select("label", "rep", "v").mapInArrow(_codes(passes, CODE_BITS, SEED, centres), f"pass int, dim int, code long, label {label.simpleString()}, rep long, v array<double>")
+    coded = classes.select("label", "rep", "v").mapInArrow(lean(_codes(passes, CODE_BITS, SEED, centres)), f"pass int, dim int, code long, label {label.simpleString()}, rep long, v array<double>")
     order = ["pass", "dim", "label", "code", "rep"]
     schema = _EDGE.format(label=label.simpleString())
-    met = settle(coded.repartitionByRange(*order).sortWithinPartitions(*order).mapInArrow(_windows(threshold, window, to_arrow_type(label)), schema), "windows")
+    met = settle(coded.repartitionByRange(*order).sortWithinPartitions(*order).mapInArrow(lean(_windows(threshold, window, to_arrow_type(label))), schema), "windows")
     # a border lies between a task with rows and the next one: there are as many as tasks
     ends = met.where("border is not null")
     tasks = ends.select("border").distinct().select("border", F.lead("border").over(Window.orderBy("border")).alias("next"))
     after = ends.where("not last").join(F.broadcast(tasks.select(F.col("border").alias("left"), F.col("next").alias("border"))), "border").drop("border").withColumnRenamed("left", "border")
     both = ends.where("last").unionByName(after.select(*ends.columns)).select("border", "last", "pass", "dim", "label", "rep", "v")
-    across = both.repartition("border").sortWithinPartitions("border", "last").mapInArrow(_across(threshold), "a long, b long")
+    across = both.repartition("border").sortWithinPartitions("border", "last").mapInArrow(lean(_across(threshold)), "a long, b long")
     return met.where("a is not null").select("a", "b").unionByName(across)
 
 
@@ -291,7 +291,7 @@ def _centres(classes: DataFrame) -> list:
                 held[1] += x.sum(axis=0)
         yield pa.RecordBatch.from_pydict({"dim": pa.array(list(sums), pa.int32()), "n": pa.array([n for n, _ in sums.values()], pa.int64()), "v": pa.array([v.tolist() for _, v in sums.values()], pa.list_(pa.float64()))})
 
-    parts = classes.select("v").mapInArrow(run, "dim int, n long, v array<double>").select("dim", "n", F.posexplode("v").alias("k", "x"))
+    parts = classes.select("v").mapInArrow(lean(run), "dim int, n long, v array<double>").select("dim", "n", F.posexplode("v").alias("k", "x"))
     means = parts.groupBy("dim", "k").agg(F.round(F.sum("x") / F.sum("n"), 6).alias("x"))
     return means.groupBy("dim").agg(F.transform(F.array_sort(F.collect_list(F.struct("k", "x"))), lambda s: s["x"]).alias("c")).limit(64).collect()
 
@@ -304,7 +304,7 @@ def link_counts(classes: DataFrame, found: DataFrame, threshold: float, block: i
     turn = lambda k: F.struct(F.least("own", k).alias("left"), F.greatest("own", k).alias("right"), (F.col("own") > k).cast("int").alias("side"))
     dealt = dealt.select("root", "rep", "m", "v", F.explode(F.transform(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1), turn)).alias("at"))
     dealt = dealt.select("root", "at.left", "at.right", "at.side", "rep", "m", "v")
-    rows = dealt.repartition("root", "left", "right").sortWithinPartitions("root", "left", "right").mapInArrow(_counted(threshold), "rep long, others long")
+    rows = dealt.repartition("root", "left", "right").sortWithinPartitions("root", "left", "right").mapInArrow(lean(_counted(threshold)), "rep long, others long")
     return rows.groupBy("rep").agg(F.sum("others").alias("others"))
 
 

@@ -42,7 +42,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from spangraph.llm.common import settle, ship, small, unused
+from spangraph.llm.common import lean, settle, ship, small, unused
 
 #: Least Jaccard similarity, as a fraction.
 THRESHOLD = (4, 5)
@@ -186,8 +186,8 @@ def _summed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 def rarity(docs: DataFrame, text_col: str) -> np.ndarray:
     """Frequency class (eighths of a binary logarithm) by hash bucket, a byte each."""
-    rows = docs.select(F.col(text_col).cast("string").alias("t")).mapInArrow(_word_counts, "chunk int, n binary")
-    got = rows.repartition("chunk").sortWithinPartitions("chunk").mapInArrow(_summed, "chunk int, c binary").toArrow()
+    rows = docs.select(F.col(text_col).cast("string").alias("t")).mapInArrow(lean(_word_counts), "chunk int, n binary")
+    got = rows.repartition("chunk").sortWithinPartitions("chunk").mapInArrow(lean(_summed), "chunk int, c binary").toArrow()
     out = np.zeros((RARITY_BUCKETS // _TALLY, _TALLY), np.uint8)
     for chunk, c in zip(got.column("chunk").to_pylist(), got.column("c").to_pylist()):
         out[chunk] = np.frombuffer(c, np.uint8)
@@ -371,7 +371,7 @@ def repeated_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     ship(spark)
     texts = docs.select(F.col(id_col).cast("long").alias("doc"), F.col(text_col).cast("string").alias("text")).where("doc is not null")
     classes = spark.sparkContext.broadcast(rarity(docs, text_col))
-    lines = settle(texts.mapInArrow(_lines(classes, threshold, min_words), "doc long, line int, same long, size int, counted long, odd long, first boolean, prefix array<long>"), "lines")
+    lines = settle(texts.mapInArrow(lean(_lines(classes, threshold, min_words)), "doc long, line int, same long, size int, counted long, odd long, first boolean, prefix array<long>"), "lines")
 
     # equal sets: only those met more than once are gathered
     often = settle(lines.groupBy("same", "size").agg(F.count("*").alias("n")).where("n > 1").drop("n"), "often")
@@ -396,7 +396,7 @@ def repeated_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
 
     def candidates(rows: DataFrame, most: int | None) -> DataFrame:
         rows = rows.select("word", "doc", "line", "packed", "counted", "odd")
-        return rows.repartition("word").sortWithinPartitions("word").mapInArrow(_candidates(threshold, most), _PAIR)
+        return rows.repartition("word").sortWithinPartitions("word").mapInArrow(lean(_candidates(threshold, most)), _PAIR)
 
     def dealt() -> DataFrame:
         """Every posting may be asked for and asks, in its piece of its word."""
@@ -418,7 +418,7 @@ def repeated_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
         ends = pairs.select("doc", "line").unionByName(to).distinct()
         wanted = settle(ends.groupBy("doc").agg(F.collect_list("line").alias("wanted")), "wanted")
         size = wanted.agg(F.sum(F.size("wanted"))).first()[0] or 0
-        sets = settle(texts.join(small(wanted, size), "doc").select("doc", "text", "wanted").mapInArrow(_sets, "doc long, line int, words array<long>"), "sets")
+        sets = settle(texts.join(small(wanted, size), "doc").select("doc", "text", "wanted").mapInArrow(lean(_sets), "doc long, line int, words array<long>"), "sets")
 
         def similar(some: DataFrame, words: Column, spare: int = 0) -> DataFrame:
             n, (p, q) = some.count(), threshold

@@ -27,7 +27,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from spangraph.llm.common import ship
+from spangraph.llm.common import lean, ship
 
 #: Terms of each family, and the family's weight.
 PAIRS, SHAPES, REPEATS = 1024, 1024, 1
@@ -153,7 +153,7 @@ def train(docs: DataFrame, labels: DataFrame, most: int = MOST_LABELLED, id_col:
 
     sample = labelled_sample(labels, most)
     texts = docs.select(F.col(id_col).alias("id"), F.col(text_col).cast("string").alias("text")).join(F.broadcast(sample), "id").groupBy("id").agg(F.first("label").alias("label"), F.max("text").alias("text"))
-    got = texts.mapInArrow(run, "id long, label int, v array<float>").toArrow()
+    got = texts.mapInArrow(lean(run), "id long, label int, v array<float>").toArrow()
     order = np.argsort(got.column("id").to_numpy(), kind="stable")
     values = got.column("v").combine_chunks()
     counts = (values.flatten().to_numpy(zero_copy_only=False) if len(got) else np.zeros(0, np.float32)).reshape(-1, TERMS)
@@ -181,7 +181,7 @@ def score(docs: DataFrame, model: Neighbours, text_col: str = "text", name: str
                 yield pa.RecordBatch.from_arrays([*part.columns, pa.array(model.scores(counts), pa.float64())], [*part.schema.names, name])
                 at += len(counts)
 
-    return docs.mapInArrow(run, schema)
+    return docs.mapInArrow(lean(run), schema)
 
 
 def classified(docs: DataFrame, labels: DataFrame, most: int = MOST_LABELLED, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from spangraph.llm.common import settle, ship, whole_text
+from spangraph.llm.common import lean, settle, ship, whole_text
 from spangraph.llm.components import components
 from spangraph.llm.document_fingerprints import as_hex, block_keys, vote
 
@@ -166,7 +166,7 @@ def fingerprint_links(fingerprints: DataFrame, radius: int = RADIUS, shard_size:
     dealt = keyed.withColumn("piece", F.explode(F.sequence("own", pieces - 1)))
     dealt = dealt.select("table", "block", "piece", F.when(F.col("piece") == F.col("own"), 0).otherwise(1).alias("side"), "fingerprint")
     order = ["table", "block", "piece", "side", "fingerprint"]
-    return dealt.repartition("table", "block", "piece").sortWithinPartitions(*order).mapInArrow(_trees(radius), "a long, b long")
+    return dealt.repartition("table", "block", "piece").sortWithinPartitions(*order).mapInArrow(lean(_trees(radius)), "a long, b long")
 
 
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", radius: int = RADIUS) -> DataFrame:

@@ -26,7 +26,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from spangraph.llm import files
-from spangraph.llm.common import PARTS, fresh_path, settle, ship
+from spangraph.llm.common import PARTS, fresh_path, lean, settle, ship
 from spangraph.llm.tokens import as_ids, encoder
 
 MAGIC = b"DACTOK01"
@@ -179,7 +179,7 @@ def write(docs: DataFrame, vocabulary: str, end_id: int, folder: str | None = No
 
     rows = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text"))
     dealt = rows.repartitionByRange("id").sortWithinPartitions("id")
-    made = settle(dealt.mapInArrow(run, "uri string, part long, number long, documents long, tokens long"), "token-manifest")
+    made = settle(dealt.mapInArrow(lean(run, vocabulary=True), "uri string, part long, number long, documents long, tokens long"), "token-manifest")
     # a task's files hold what the tasks before it end with, and these go by the PARTS
     run_of = F.floor(F.col("part") / PARTS)
     up_to = lambda order, *by: Window.partitionBy(*by).orderBy(*order).rowsBetween(Window.unboundedPreceding, -1)
@@ -203,7 +203,7 @@ def read(manifest: DataFrame, id_col: str = "doc_id") -> DataFrame:
 
     # the table of files is small, so Spark would leave it to one task, which then decodes them all
     spread = manifest.select("uri", "base").repartition(min(READ_TASKS, max(1, manifest.count())))
-    return spread.mapInArrow(run, "id long, start long, n_tokens long, ids_crc32 long").withColumnRenamed("id", id_col)
+    return spread.mapInArrow(lean(run), "id long, start long, n_tokens long, ids_crc32 long").withColumnRenamed("id", id_col)
 
 
 def token_at(spark: SparkSession, manifest: DataFrame, places: DataFrame) -> DataFrame:
@@ -224,4 +224,4 @@ def token_at(spark: SparkSession, manifest: DataFrame, places: DataFrame) -> Dat
 
     found = places.join(manifest, (F.col("place") >= F.col("base")) & (F.col("place") < F.col("base") + F.col("tokens")))
     sorted_ = found.select("uri", (F.col("place") - F.col("base")).alias("at"), "place").repartition("uri").sortWithinPartitions("uri", "at")
-    return sorted_.mapInArrow(run, "place long, token long")
+    return sorted_.mapInArrow(lean(run), "place long, token long")

@@ -155,6 +155,11 @@ def encoder(path: str, memory: int = MEMORY) -> PieceEncoder:
     return _encoders[path]
 
 
+def forget() -> None:
+    """Drop this worker's encoders and all they remember."""
+    _encoders.clear()
+
+
 def as_ids(ids: bytes) -> np.ndarray:
     """The ids of their little-endian bytes."""
     return np.frombuffer(ids, dtype="<u4")
