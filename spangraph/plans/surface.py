@@ -145,3 +145,16 @@ add("j19_cross_join", "SELECT r_name, k FROM region, (VALUES ('a'), ('b')) t(k)"
 add("j33_top", "SELECT c_custkey, c_acctbal FROM customer ORDER BY c_acctbal DESC, c_custkey LIMIT 20 OFFSET 5")(lambda s, d: T(s, d, "customer").select("c_custkey", "c_acctbal").orderBy(F.desc("c_acctbal"), "c_custkey").offset(5).limit(20))
 add("j38_math", "SELECT p_partkey, abs(p_size - 25)::BIGINT AS a, round(sqrt(p_size), 9) AS r, floor(p_retailprice)::BIGINT AS f, ceil(p_retailprice)::BIGINT AS c, (p_size % 7)::BIGINT AS m, (p_size // 7)::BIGINT AS q, round(ln(p_size), 9) AS l FROM part")(lambda s, d: T(s, d, "part").select("p_partkey", F.abs(F.col("p_size") - 25).cast("long").alias("a"), F.round(F.sqrt("p_size"), 9).alias("r"), F.floor("p_retailprice").alias("f"), F.ceil("p_retailprice").alias("c"), F.pmod("p_size", F.lit(7)).cast("long").alias("m"), F.expr("p_size div 7").alias("q"), F.round(F.log("p_size"), 9).alias("l")))
 add("j40_maps", "SELECT n_regionkey::BIGINT AS r, count(*) AS n, sum(length(n_name))::BIGINT AS letters FROM nation GROUP BY 1")(lambda s, d: T(s, d, "nation").groupBy(F.col("n_regionkey").cast("long").alias("r")).agg(F.map_from_entries(F.collect_list(F.struct("n_nationkey", F.length("n_name").cast("long").alias("k")))).alias("m")).select("r", F.size(F.map_keys("m")).cast("long").alias("n"), F.aggregate(F.map_values("m"), F.lit(0).cast("long"), lambda a, x: a + x).alias("letters")))
+add("j26_approx_distinct", "SELECT event_type, true AS near FROM events GROUP BY 1")(lambda s, d: T(s, d, "events").groupBy("event_type").agg(F.approx_count_distinct("user_id", 0.02).alias("about"), F.countDistinct("user_id").alias("n")).select("event_type", (F.abs(F.col("about") - F.col("n")) <= 0.1 * F.col("n")).alias("near")))
+
+
+@add("j54_grouped_map", f"WITH {_LIFE}, n AS (SELECT c_nationkey::BIGINT AS n, s, f FROM life JOIN customer ON id = c_custkey), t AS (SELECT n, unnest(range(s, f + 1)) AS k FROM n), c AS (SELECT n, k, count(*) AS alive FROM t GROUP BY n, k) SELECT n, max(alive)::BIGINT AS peak, arg_min(k, (-alive, k))::BIGINT AS at FROM c GROUP BY n")
+def _(s, d):
+    # a row per nation and tick goes to Python, so a group is as long as the history, not as its rows
+    j = life(s, d).join(T(s, d, "customer"), F.col("id") == F.col("c_custkey")).select(F.col("c_nationkey").cast("long").alias("n"), F.explode(F.sequence("s", "f")).alias("k"))
+    alive = j.groupBy("n", "k").agg(F.count("*").alias("alive"))
+
+    def busiest(rows):
+        return rows.sort_values(["alive", "k"], ascending=[False, True]).head(1).rename(columns={"alive": "peak", "k": "at"})[["n", "peak", "at"]]
+
+    return alive.groupBy("n").applyInPandas(busiest, "n long, peak long, at long")
