@@ -7,6 +7,7 @@ table in the folder the cluster names in ``spark.checkpoint.dir``.
 from __future__ import annotations
 
 import ctypes
+import gc
 import io
 import re
 import tempfile
@@ -131,6 +132,12 @@ def discard(df: DataFrame) -> None:
             path.getFileSystem(conf).delete(path, True)
 
 
+def release(spark: SparkSession) -> None:
+    """Let Spark delete the shuffle files of frames that nothing holds any more, which waits for the driver's collector."""
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
+
+
 def small(df: DataFrame, rows: int, most: int = BROADCAST_BYTES) -> DataFrame:
     """``df``, of so many counted rows, with a broadcast hint if they are few bytes.
 
