@@ -34,8 +34,8 @@ PLACE = ("place_file", "place_row")
 TOGETHER = 512
 #: Most steps of the local search of a group, and pieces of a giver up to which pairs of them are tried.
 STEPS, PAIRS_OF = 20_000, 24
-#: Text pieces whose ids a worker remembers.
-PIECES_KNOWN = 500_000
+#: Text pieces whose ids a worker remembers, and where packing follows other stages, whose heap the JVM beside it keeps.
+PIECES_KNOWN, PIECES_KNOWN_IN_ORDER = 500_000, 100_000
 
 
 def best_fit(lengths: list[int], size: int) -> list[list[int]]:
@@ -155,12 +155,12 @@ def pack(lengths: list[int], size: int) -> list[list[int]]:
     return improve(best_fit(lengths, size), lengths, size)
 
 
-def pieces(docs: DataFrame, vocabulary: str, end_id: int, size: int, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(id, piece, start, length, ids_crc32) of every piece of every document."""
+def pieces(docs: DataFrame, vocabulary: str, end_id: int, size: int, id_col: str = "doc_id", text_col: str = "text", known: int = PIECES_KNOWN) -> DataFrame:
+    """(id, piece, start, length, ids_crc32) of every piece of every document; ``known`` trades a worker's memory for time."""
     final = np.array([end_id], "<u4").tobytes()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encode = encoder(vocabulary, PIECES_KNOWN).encode
+        encode = encoder(vocabulary, known).encode
         for batch in (whole.slice(k, 500) for whole in batches for k in range(0, len(whole), 500)):
             rows: list[tuple] = []
             source: list[int] = []
@@ -223,7 +223,7 @@ def packed_in_order(docs: DataFrame, vocabulary: str, end_id: int = 1, size: int
     numbered group by group, and in a group by the mean place of their pieces.
     """
     ship(docs.sparkSession)
-    cut = settle(pieces(docs, vocabulary, end_id, size, id_col, text_col), "pieces").withColumn("part", F.floor(F.col("place_row") / TOGETHER).cast("long"))
+    cut = settle(pieces(docs, vocabulary, end_id, size, id_col, text_col, PIECES_KNOWN_IN_ORDER), "pieces").withColumn("part", F.floor(F.col("place_row") / TOGETHER).cast("long"))
     counts = cut.groupBy("place_file", "part").agg(F.count("*").alias("n"))
     before = Window.orderBy("place_file", "part").rowsBetween(Window.unboundedPreceding, -1)  # a row per TOGETHER documents
     at = counts.select("place_file", "part", F.floor(F.coalesce(F.sum("n").over(before), F.lit(0)) / group).cast("long").alias("group"))

@@ -31,6 +31,8 @@ BROADCAST_BYTES = 32 << 20
 PARTS = 1024
 #: Rows of an Arrow batch of texts.
 BATCH_ROWS = 2000
+#: Batches that a task yields between two returns of freed memory.
+BETWEEN = 4
 
 
 def ship(spark: SparkSession) -> None:
@@ -71,15 +73,20 @@ def lean(run: Callable[[Batches], Batches], vocabulary: bool = False) -> Callabl
     """``run`` for ``mapInArrow``, in a worker that keeps no more than it needs between tasks.
 
     Workers are reused from stage to stage, beside a JVM that keeps its heap. What
-    a task has freed goes back at its end, and vocabularies go when a worker turns
-    to a task that uses none (without ``vocabulary``).
+    a task has freed goes back every ``BETWEEN`` batches and at its end, and
+    vocabularies go when a worker turns to a task that uses none (without
+    ``vocabulary``).
     """
 
     def over(batches: Batches) -> Batches:
         if not vocabulary:
             forget()
         try:
-            yield from run(batches)
+            for k, out in enumerate(run(batches), 1):
+                yield out
+                del out
+                if k % BETWEEN == 0:
+                    give_back()
         finally:
             give_back()
 

@@ -23,7 +23,8 @@ from __future__ import annotations
 from fractions import Fraction
 from math import ceil, floor
 
-from pyspark.sql import DataFrame
+import pyarrow as pa
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from spangraph.llm.common import ranked, settle, small, unused
@@ -128,6 +129,11 @@ def repeats(sizes: dict[str, int], weights: dict[str, int]) -> dict[str, Fractio
     return {s: length * weights[s] / slots / n for s, n in sizes.items()}
 
 
+def _table(spark: SparkSession, **columns: pa.Array) -> DataFrame:
+    """A table by way of Arrow: Python rows would start a second set of Python workers in each executor."""
+    return spark.createDataFrame(pa.table(columns))
+
+
 def mixed(docs: DataFrame, weights: dict[str, float] | None = None, block: int = BLOCK, slots: int | None = None, id_col: str = "doc_id", source_col: str = "source") -> DataFrame:
     """(id, source, block, slot, position) of every document.
 
@@ -147,9 +153,10 @@ def mixed(docs: DataFrame, weights: dict[str, float] | None = None, block: int =
     slots = slots or period_slots(given)
     shares = whole_weights(given, slots)
     plan = schedule(shares)
-    period = spark.createDataFrame([(s, k, at, shares[s]) for at, (s, k) in enumerate(plan)], "plan_source string, turn long, at long, share long")
+    of, turns = [s for s, _ in plan], [k for _, k in plan]
+    period = _table(spark, plan_source=pa.array(of, pa.string()), turn=pa.array(turns, pa.int64()), at=pa.array(range(len(plan)), pa.int64()), share=pa.array([shares[s] for s in of], pa.int64()))
     blocks = ranked(rows, ["source"], ["id"], "rank").withColumn("block", F.floor(F.col("rank") / block).cast("long"))
-    each = spark.createDataFrame([(s, n) for s, n in shares.items()], "share_source string, own long")
+    each = _table(spark, share_source=pa.array(list(shares), pa.string()), own=pa.array(list(shares.values()), pa.int64()))
     blocks = blocks.join(F.broadcast(each), F.col("source") == F.col("share_source")).drop("share_source")
     blocks = blocks.withColumns({"turn": F.pmod("block", "own"), "cycle": F.floor(F.col("block") / F.col("own")).cast("long")})
     placed = blocks.join(F.broadcast(period), (F.col("source") == F.col("plan_source")) & (blocks["turn"] == period["turn"]))

@@ -152,6 +152,7 @@ def encoder(path: str, memory: int = MEMORY) -> PieceEncoder:
     os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
     if path not in _encoders:
         _encoders[path] = PieceEncoder(path, memory)
+    _encoders[path].memory = memory
     return _encoders[path]
 
 
